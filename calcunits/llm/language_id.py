@@ -51,7 +51,7 @@ def _features(text: str) -> np.ndarray:
     return spread >> np.uint32(32 - DIM.bit_length() + 1)
 
 
-def _svm(x: np.ndarray, y: np.ndarray, c: float = 10.0, rounds: int = 150) -> np.ndarray:
+def _svm(x: np.ndarray, y: np.ndarray, c: float = 300.0, rounds: int = 300) -> np.ndarray:
     """Linear machine with squared hinge loss by accelerated gradient steps; both classes weigh the same. The last weight is the bias."""
     x = np.hstack([x, np.ones((len(x), 1), np.float32)])
     weight = np.where(y > 0, 0.5 / max(1, (y > 0).sum()), 0.5 / max(1, (y < 0).sum())).astype(np.float32)

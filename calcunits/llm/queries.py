@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, language_id, packing, sharding, token_counts
+from . import ctw, exact_dedup, language_id, packing, pieces, sharding, token_counts
 
 QUERIES = {
+    "op1_ctw_score": ctw.op1_ctw_score,
+    "op4_sentencepiece": pieces.op4_sentencepiece,
     "op2_token_counts": token_counts.op2_token_counts,
     "op5_exact_dedup": exact_dedup.op5_exact_dedup,
     "op8_best_fit_packing": packing.op8_best_fit_packing,
