@@ -23,7 +23,7 @@ from .language_id import held_out
 from .words import Chunk, chunks
 
 #: Preceding bytes in the deepest context.
-DEPTH = 4
+DEPTH = 5
 _WORD = np.uint64(1 << 63)
 _LOG_HALF = float(np.log(0.5))
 
@@ -45,43 +45,53 @@ def log_kt(n0: np.ndarray, n1: np.ndarray) -> np.ndarray:
     return log_gamma(n0 + 0.5) + log_gamma(n1 + 0.5) - log_gamma(n0 + n1 + 1.0) - np.log(np.pi)
 
 
-def _decisions(codes: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """For each of the eight decisions of the last byte: the node (1 to 255) and the bit."""
-    byte = codes & np.uint64(255)
+def _decisions(byte: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each of the eight decisions of a byte: the node (1 to 255) and the bit."""
+    byte = byte & np.uint64(255)
     for j in range(8):
         yield (np.uint64(1) << np.uint64(j)) | (byte >> np.uint64(8 - j)), (byte >> np.uint64(7 - j)) & np.uint64(1)
 
 
-class Level:
-    """The nodes of one depth that some of ``codes`` pass: counts of zeros and ones, and the log of what the subtree says."""
+class Nodes:
+    """The nodes of one depth and one decision: counts of zeros and ones, and the log of what the subtree says."""
 
-    def __init__(self, codes: np.ndarray, n: np.ndarray, depth: int, deeper: Level | None):
-        self.depth = depth
-        keys, ones, zeros = [], [], []
-        for node, bit in _decisions(codes):
-            keys.append(self.key(codes, node))
-            ones.append(np.where(bit == 1, n, 0))
-            zeros.append(np.where(bit == 1, 0, n))
-        self.keys, at = np.unique(np.concatenate(keys), return_inverse=True)
-        self.n1 = np.bincount(at, np.concatenate(ones), len(self.keys))
-        self.n0 = np.bincount(at, np.concatenate(zeros), len(self.keys))
-        below = None
-        if deeper is not None:
-            parent = ((deeper.keys >> np.uint64(8)) & np.uint64((1 << 8 * depth) - 1)) << np.uint64(8) | (deeper.keys & np.uint64(255))
-            below = np.bincount(np.searchsorted(self.keys, parent), deeper.log_weighted, len(self.keys))
-        self.weigh(below)
-
-    def key(self, codes: np.ndarray, node: np.ndarray) -> np.ndarray:
-        return ((codes >> np.uint64(8)) & np.uint64((1 << 8 * self.depth) - 1)) << np.uint64(8) | node
-
-    def weigh(self, below: np.ndarray | None) -> None:
-        """``own``: how much of the mixture is this depth's estimate; ``one``: its estimate of a one."""
-        own = log_kt(self.n0, self.n1)
-        self.one = (self.n1 + 0.5) / (self.n0 + self.n1 + 1)
+    def __init__(self, n0: np.ndarray, n1: np.ndarray, below: np.ndarray | None):
+        own = log_kt(n0, n1)
+        self.n0, self.n1 = n0, n1
+        #: ``one``: the estimate of a one; ``own``: the part it has in the mixture, deeper contexts have the rest.
+        self.one = (n1 + 0.5) / (n0 + n1 + 1)
         self.log_weighted = own if below is None else np.logaddexp(own, below) + _LOG_HALF
         self.own = np.ones(len(own)) if below is None else 1 / (1 + np.exp(np.clip(below - own, -700, 700)))
 
 
+class Level:
+    """All nodes of one depth that some of ``codes`` pass. Sorted by (context, byte), the nodes of a decision are runs."""
+
+    def __init__(self, codes: np.ndarray, n: np.ndarray, depth: int, deeper: Level | None):
+        self.mask = np.uint64((1 << 8 * (depth + 1)) - 1)
+        order = np.argsort(codes & self.mask)
+        key = (codes & self.mask)[order]
+        first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+        self.rows, count = key[first], np.add.reduceat(n[order], first).astype(np.float64)
+        context = self.rows & ~np.uint64(255)
+        self.keys, self.run_of, self.nodes = [], [], []
+        for j, (node, bit) in enumerate(_decisions(self.rows)):
+            name = context | node
+            new = np.concatenate([[True], name[1:] != name[:-1]])
+            begin = np.flatnonzero(new)
+            total, ones = np.add.reduceat(count, begin), np.add.reduceat(count * (bit == 1), begin)
+            below = None
+            if deeper is not None:
+                at = np.searchsorted(name[begin], deeper.keys[j] & self.mask)
+                below = np.bincount(at, deeper.nodes[j].log_weighted, len(begin))
+            self.keys.append(name[begin])
+            self.run_of.append(np.cumsum(new) - 1)
+            self.nodes.append(Nodes(total - ones, ones, below))
+
+    def find(self, codes: np.ndarray) -> np.ndarray:
+        return np.searchsorted(self.rows, codes & self.mask)
+
+
 def _levels(codes: np.ndarray, n: np.ndarray, depth: int) -> list[Level]:
     """Depths ``depth`` down to 2, deepest first. All codes of one pair of last context bytes are here."""
     out: list[Level] = []
@@ -104,21 +114,13 @@ def _shallow(depth: int):
         codes, n = _table(batches)
         if len(codes):
             top = _levels(codes, n, depth)[-1]
-            key, at = np.unique(top.keys & np.uint64(0xFFFF), return_inverse=True)
-            sums = [np.bincount(at, x, len(key)) for x in (top.n0, top.n1, top.log_weighted)]
+            key, at = np.unique(np.concatenate(top.keys) & np.uint64(0xFFFF), return_inverse=True)
+            sums = [np.bincount(at, np.concatenate([getattr(x, c) for x in top.nodes]), len(key)) for c in ("n0", "n1", "log_weighted")]
             yield pa.RecordBatch.from_arrays([pa.array(key.astype(np.int64)), *map(pa.array, sums)], ["key", "n0", "n1", "below"])
 
     return run
 
 
-class _Given(Level):
-    """A level over all its possible nodes, from summed counts."""
-
-    def __init__(self, n0: np.ndarray, n1: np.ndarray, below: np.ndarray):
-        self.n0, self.n1 = n0, n1
-        self.weigh(below)
-
-
 def _values(depth: int, held):
     """log10 of the mixture's probability of each code's last byte after its context."""
 
@@ -127,12 +129,13 @@ def _values(depth: int, held):
         if not len(codes):
             return
         levels, (one1, own1, one0, own0) = _levels(codes, n, depth), held.value
+        rows = [level.find(codes) for level in levels]
         total = np.zeros(len(codes))
-        for node, bit in _decisions(codes):
+        for j, (node, bit) in enumerate(_decisions(codes)):
             p = np.full(len(codes), 0.5)
-            for level in levels:
-                at = np.searchsorted(level.keys, level.key(codes, node))
-                p = level.own[at] * level.one[at] + (1 - level.own[at]) * p
+            for level, row in zip(levels, rows, strict=True):
+                at = level.run_of[j][row]
+                p = level.nodes[j].own[at] * level.nodes[j].one[at] + (1 - level.nodes[j].own[at]) * p
             at = ((codes & np.uint64(0xFF00)) | node).astype(np.int64)
             p = own1[at] * one1[at] + (1 - own1[at]) * p
             at = node.astype(np.int64)
@@ -143,16 +146,30 @@ def _values(depth: int, held):
     return run
 
 
+def _answers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(code, blocks, value) as one packed row for each block and batch: its codes and values as bytes."""
+    for batch in batches:
+        lists = batch.column("blocks")
+        block = lists.flatten().to_numpy(zero_copy_only=False)
+        if not len(block):
+            continue
+        row = np.repeat(np.arange(batch.num_rows), lists.value_lengths().to_numpy(zero_copy_only=False))
+        order = np.argsort(block, kind="stable")
+        block, row = block[order], row[order]
+        code, value = batch.column("code").to_numpy()[row], batch.column("value").to_numpy()[row]
+        edge = [*np.flatnonzero(np.concatenate([[True], block[1:] != block[:-1]])), len(block)]
+        packed = [[x[a:b].tobytes() for a, b in zip(edge, edge[1:], strict=False)] for x in (code, value)]
+        yield pa.RecordBatch.from_arrays([pa.array(block[edge[:-1]], pa.int32()), *(pa.array(x, pa.binary()) for x in packed)], ["block", "codes", "values"])
+
+
 def _codes(chunk: Chunk, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """(context, byte) of each byte of the texts and of the end mark, and the positions where each text begins in that list."""
     data = chunk.data.astype(np.uint64)
     code = data.copy()
     for k in range(1, depth + 1):
         code[k:] |= data[:-k] << np.uint64(8 * k)
-    first = np.zeros(len(data), bool)
     inside = ~chunk.outside
     inside[chunk.starts + chunk.lengths] = True
-    first[chunk.starts] = True
     return code[inside], np.cumsum(chunk.lengths + 1) - chunk.lengths - 1
 
 
@@ -202,11 +219,26 @@ def _needs(depth: int):
 _OUT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
 
+def _lookup(codes: np.ndarray, known: np.ndarray, value: np.ndarray) -> np.ndarray:
+    """``value`` of each code. Codes are sorted a few thousand at a time with their places in the low bits, so that the search is local."""
+    out = np.empty(len(codes))
+    bits = np.uint64(16)
+    for a in range(0, len(codes), 1 << 16):
+        part = codes[a : a + (1 << 16)]
+        both = np.sort((part << bits) | np.arange(len(part), dtype=np.uint64))
+        at = np.searchsorted(known, both >> bits)
+        if (known[np.minimum(at, len(known) - 1)] != both >> bits).any():
+            raise RuntimeError("a block's texts changed between two reads")
+        out[a + (both & np.uint64(0xFFFF)).astype(np.int64)] = value[at]
+    return out
+
+
 def _scored(depth: int, train_tokens: int, distinct: int, ends: int):
     def run(texts: pa.Table, values: pa.Table) -> pa.Table:
-        code = values.column("code").to_numpy().view(np.uint64)
+        code = np.frombuffer(b"".join(values.column("codes").to_pylist()), np.uint64)
+        value = np.frombuffer(b"".join(values.column("values").to_pylist()), np.float64)
         order = np.argsort(code)
-        code, value = code[order], values.column("value").to_numpy()[order]
+        code, value = code[order], value[order]
         split = np.searchsorted(code, _WORD)
         grams, gram_value, word, count = code[:split], value[:split], code[split:], value[split:]
         unit = np.log10(train_tokens + 1.0 * (distinct + 1))
@@ -223,7 +255,7 @@ def _scored(depth: int, train_tokens: int, distinct: int, ends: int):
             out[1, rows] = np.bincount(of, count[at] > 0, size) if len(of) else 0
             out[2, rows] = np.bincount(of, word_score[at], size) if len(of) else 0
             codes, begin = _codes(chunk, depth)
-            out[3, rows] = np.add.reduceat(gram_value[np.searchsorted(grams, codes)], begin)
+            out[3, rows] = np.add.reduceat(_lookup(codes, grams, gram_value), begin)
         length = np.array([len(t) + 1 for t in whole])
         n = len(whole)
         return pa.table(
@@ -242,24 +274,27 @@ def _scored(depth: int, train_tokens: int, distinct: int, ends: int):
     return run
 
 
-def score(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col: str = "text", folds: int = 7) -> DataFrame:
+def score(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col: str = "text", folds: int = 7, stored: bool = False) -> DataFrame:
     """One row per row of ``docs``: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte.
 
     Learns from the rows that are not held out. ``score`` is the model's log10 probability of the bytes of the text, A-Z in
     lower case, and of its end; ``base_score`` that of its words by add-one counts. Null text is empty. A null id is
     never held out; repeated rows are rows of their own. Without training rows all estimates are one half. Other columns are
-    not read. ``depth`` is 2 to 6.
+    not read. ``depth`` is 2 to 5. A block is a task of the first read; ``stored`` says that ``docs`` is read from files,
+    whose tasks are the same each time. Otherwise the texts are stored first. A block that changed is an error, never a wrong score.
     """
-    if not 2 <= depth <= 6:
-        raise ValueError("depth is 2 to 6")
+    if not 2 <= depth <= 5:
+        raise ValueError("depth is 2 to 5")
     spark = docs.sparkSession
     texts = docs.select(
-        F.col(id_col).cast("long").alias("doc_id"), held_out(id_col, folds).alias("held_out"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), F.spark_partition_id().alias("block")
+        F.col(id_col).cast("long").alias("doc_id"), held_out(id_col, folds).alias("held_out"), F.coalesce(F.col(text_col), F.lit("")).alias("text")
     )
-    texts = cut(texts, "blocks")
+    if not stored:
+        texts = cut(texts, "texts")
+    texts = texts.withColumn("block", F.spark_partition_id())
     asked = texts.mapInArrow(_needs(depth), "block int, code long, n long")
-    # a value's list of blocks has one small number for each block at most
-    asked = asked.groupBy("code").agg(F.sum("n").alias("n"), F.collect_set("block").alias("blocks"))
+    # one row for each block and code reaches the aggregation; a code's list has one small number for each block at most
+    asked = asked.repartition("code").groupBy("code").agg(F.sum("n").alias("n"), F.collect_list("block").alias("blocks"))
     asked = cut(asked, "counts")
     words, grams = asked.where("code < 0"), asked.where("code >= 0")
     total = words.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("tokens"), F.count_if(F.col("n") > 0).alias("distinct")).first()
@@ -271,17 +306,17 @@ def score(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col:
     sums = np.zeros((3, 1 << 16))
     for r in top.collect():  # 256 x 255 rows at most
         sums[:, r["key"]] = r["n0"], r["n1"], r["below"]
-    one = _Given(*sums)
-    root = _Given(*(x.reshape(256, 256).sum(0) for x in (sums[0], sums[1], one.log_weighted)))
+    one = Nodes(*sums)
+    root = Nodes(*(x.reshape(256, 256).sum(0) for x in (sums[0], sums[1], one.log_weighted)))
     held = spark.sparkContext.broadcast((one.one, one.own, root.one, root.own))
     values = tree.mapInArrow(_values(depth, held), "code long, value double")
     known = grams.select("code", "blocks").join(values, "code").unionByName(words.select("code", "blocks", F.col("n").cast("double").alias("value")))
-    answers = known.select(F.explode("blocks").alias("block"), "code", "value")
+    answers = known.select("code", "blocks", "value").mapInArrow(_answers, "block int, codes binary, values binary")
     return texts.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_scored(depth, train_tokens, distinct, ends), _OUT)
 
 
 def op1_ctw_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return score(table(spark, sf_dir, "documents"))
+    return score(table(spark, sf_dir, "documents"), stored=True)
 
 
 SQL = None
