@@ -5,7 +5,7 @@ from __future__ import annotations
 from calcunits import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from calcunits.llm import exact_dedup, language_id, packing
+from calcunits.llm import bag_minhash, exact_dedup, language_id, packing
 from calcunits.llm.common import cut, table
 
 
@@ -19,12 +19,17 @@ def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     return exact_dedup.drop_copies(docs)
 
 
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near-duplicates the document with the smallest id stays."""
+    return bag_minhash.drop_near(docs)
+
+
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents in sequences of 1024 tokens."""
     return packing.pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-STAGES = [("language ID", keep_known_languages), ("exact dedup", drop_exact_copies), ("best-fit packing", best_fit_packing)]
+STAGES = [("language ID", keep_known_languages), ("exact dedup", drop_exact_copies), ("MinHash near-dedup", drop_near_copies), ("best-fit packing", best_fit_packing)]
 #: The stages' classifier, signatures and tokenizer are beyond SQL; tests hold the pipeline against plain Python.
 ORACLE_SQL = None
 
