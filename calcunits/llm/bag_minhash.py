@@ -16,7 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, cut, table
+from .common import cut, table
+from .leaders import linked_components
 from .words import Chunk, chunks, mix
 
 SHINGLE, SIMILARITY = 5, 0.8
@@ -169,52 +170,13 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     members = cut(bands.join(sizes, ["band", "key"]), "buckets")
     wanted = members.groupBy("rep").agg(F.first("n").alias("n")).select("rep")
     codes = cut(source.join(wanted.withColumnRenamed("rep", "doc_id"), "doc_id").select(F.col("doc_id").alias("rep"), "text").mapInArrow(_codes, "rep long, codes array<long>").dropDuplicates(["rep"]), "shingles")
-    # first every document with the smallest of its leaders: that settles most families at once
-    asked = members.groupBy("rep").agg(F.min("leader").alias("a")).where("rep <> a").select("a", F.col("rep").alias("b"))
-    done = cut(asked, "compared")
-    links = cut(_verified(done, codes), "links")
-    leaders = 1
-    while True:
-        roots = components(links, "a", "b")
-        now = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("band", "key", "rep", "n", F.coalesce("root", "rep").alias("root"))
-        open_ = now.groupBy("band", "key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("band", "key")
-        now = now.join(open_, ["band", "key"])
-        pairs = _pairs(now, leaders).join(done, ["a", "b"], "left_anti")
-        pairs = cut(pairs, "pairs")
-        if pairs.limit(1).count() == 0:
-            if not _more(now, leaders):
-                break
-        else:
-            links = cut(links.unionByName(_verified(pairs, codes)), "links")
-            done = cut(done.unionByName(pairs), "compared")
-        leaders *= 8
+    roots = linked_components(members, lambda pairs: _verified(pairs, codes), SIMILARITY)
     members_of = reps.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("d1", "d2", "n", F.coalesce("root", "rep").alias("root"))
     out = sketch.join(members_of, ["d1", "d2", "n"], "left")
     class_id = F.coalesce("root", "doc_id")
     return out.select("doc_id", class_id.alias("class_id"), F.coalesce(F.col("doc_id") == class_id, F.lit(True)).alias("kept"), F.col("n").alias("n_shingles"))
 
 
-def _ranked(now: DataFrame) -> DataFrame:
-    from pyspark.sql import Window
-
-    return now.withColumn("nth", F.row_number().over(Window.partitionBy("band", "key").orderBy("rep")))
-
-
-def _more(now: DataFrame, leaders: int) -> bool:
-    """True if some open bucket has members of two components beyond its first ``leaders``."""
-    rest = _ranked(now).where(F.col("nth") > leaders).groupBy("band", "key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"))
-    return rest.where("lo <> hi").limit(1).count() > 0
-
-
-def _pairs(now: DataFrame, leaders: int) -> DataFrame:
-    """Pairs of different components between the first members of an open bucket and all of it; sizes must allow a link."""
-    ranked = _ranked(now)
-    first = ranked.where(F.col("nth") <= leaders).select("band", "key", F.col("rep").alias("a"), F.col("root").alias("ra"), F.col("n").alias("na"))
-    other = ranked.select("band", "key", F.col("rep").alias("b"), F.col("root").alias("rb"), F.col("n").alias("nb"))
-    met = first.join(other, ["band", "key"]).where("a < b and ra <> rb and least(na, nb) >= 0.8 * greatest(na, nb)")
-    return met.select("a", "b").distinct()
-
-
 def drop_near(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` that stay, with their own columns: one document of each group; rows with a null id stay."""
     gone = near_groups(docs, id_col, text_col).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bag_minhash, ctw, exact_dedup, language_id, metric_join, packing, pieces, sharding, token_counts
+from . import bag_minhash, ctw, exact_dedup, fuzzy_lines, language_id, metric_join, packing, pieces, sharding, token_counts
 
 QUERIES = {
     "op1_ctw_score": ctw.op1_ctw_score,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_bag_minhash": bag_minhash.op3_bag_minhash,
     "op4_sentencepiece": pieces.op4_sentencepiece,
     "op5_exact_dedup": exact_dedup.op5_exact_dedup,
+    "op6_fuzzy_lines": fuzzy_lines.op6_fuzzy_lines,
     "op7_metric_join": metric_join.op7_metric_join,
     "op8_best_fit_packing": packing.op8_best_fit_packing,
     "op9_sharding": sharding.op9_sharding,
