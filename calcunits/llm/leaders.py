@@ -15,6 +15,10 @@ from pyspark.sql import functions as F
 from .common import components, cut
 
 
+#: Leaders of a bucket in the first round, and how many times more in each later one.
+FIRST_LEADERS, MORE_LEADERS = 8, 32
+
+
 def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFrame], similarity: float) -> DataFrame:
     """(node, root) of the linked nodes. ``members``: (band, key, rep, n, leader), stored; ``n``: the node's size.
 
@@ -25,19 +29,25 @@ def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFr
     asked = members.groupBy("rep").agg(F.min("leader").alias("a"), F.first("n").alias("n")).where("rep <> a").join(sizes, "a")
     done = cut(asked.where(F.least("n", "na") >= similarity * F.greatest("n", "na")).select("a", F.col("rep").alias("b")), "compared")
     links = cut(verified(done), "links")
-    leaders = 1
+    leaders, roots = FIRST_LEADERS, components(links, "a", "b")
     while True:
-        roots = components(links, "a", "b")
         now = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("band", "key", "rep", "n", F.coalesce("root", "rep").alias("root"))
         open_ = now.groupBy("band", "key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("band", "key")
         now = cut(_ranked(now.join(open_, ["band", "key"])), "open-buckets")
-        pairs = cut(_pairs(now, leaders, similarity).join(done, ["a", "b"], "left_anti"), "pairs")
-        if pairs.limit(1).count():
-            links = cut(links.unionByName(verified(pairs)), "links")
-            done = cut(done.unionByName(pairs), "compared")
-        elif not _more(now, leaders):
+        while True:
+            pairs = cut(_pairs(now, leaders, similarity).join(done, ["a", "b"], "left_anti"), "pairs")
+            more = _more(now, leaders)
+            new = cut(verified(pairs), "links")
+            done = cut(done.unionByName(pairs), "compared") if more else done
+            leaders *= MORE_LEADERS
+            if new.limit(1).count():
+                links = cut(links.unionByName(new), "links")
+                roots = components(links, "a", "b")
+                break
+            if not more:
+                return roots
+        if not more:
             return roots
-        leaders *= 8
 
 
 def _ranked(now: DataFrame) -> DataFrame:
