@@ -11,6 +11,7 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -148,7 +149,7 @@ def pieces(path: str) -> Pieces:
     return Pieces(path)
 
 
-def _digests(path: str, ids: pa.DataType):
+def _digests(path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, memo = pieces(path), {}
         for batch in batches:
@@ -200,12 +201,11 @@ def decode(rows: DataFrame, model_path: str, ids_col: str = "ids") -> DataFrame:
     """``rows`` with a column ``decoded``; null ids give null."""
 
     @F.pandas_udf("string")
-    def text(batches):
+    def text(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         own = pieces(model_path)
         for batch in batches:
-            yield batch.map(lambda ids: None if ids is None else own.library.decode([int(i) for i in ids]))
+            yield pd.Series([None if ids is None else own.library.decode([int(i) for i in ids]) for ids in batch], dtype=object)
 
-    text.__annotations__ = {}
     return rows.withColumn("decoded", text(F.col(ids_col)))
 
 
@@ -214,7 +214,7 @@ def encode_digests(docs: DataFrame, model_path: str, id_col: str = "doc_id", tex
 
     Null text is empty and has the end id alone. Null and repeated ids keep their rows; other columns are not read.
     """
-    return _source(docs, id_col, text_col).mapInArrow(_digests(model_path, pa.int64()), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, bytes_covered long")
+    return _source(docs, id_col, text_col).mapInArrow(_digests(model_path), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, bytes_covered long")
 
 
 def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
