@@ -9,6 +9,7 @@ from math import erfc, sqrt
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from .cost import by_rows
 from .cube import expand
@@ -93,7 +94,7 @@ def daily_rollup_variance(metrics: DataFrame, assignments: DataFrame, ranges: Da
     return _moments(totals, [*GROUP, "metric"]).drop("_q")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def two_sided(z: pd.Series) -> pd.Series:
     """Probability of a standard normal value as far from zero as ``z``."""
     return z.map(lambda v: None if v is None or v != v else erfc(abs(v) / sqrt(2)))

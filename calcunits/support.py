@@ -16,7 +16,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 t = T.table
 c = F.col
-one = F.lit(1)
 
 
 def q(sql: str | None):
@@ -101,7 +100,7 @@ def join_left(s, d):
 @q("SELECT c_custkey, user_id, count(*) AS n FROM (SELECT * FROM customer WHERE c_custkey % 3 = 0) FULL JOIN (SELECT * FROM events WHERE user_id % 2 = 0) ON user_id = c_custkey GROUP BY ALL")
 def join_full(s, d):
     a, b = t(s, d, "customer").where("c_custkey % 3 = 0"), t(s, d, "events").where("user_id % 2 = 0")
-    return a.join(b, c("user_id") == c("c_custkey"), "full").groupBy("c_custkey", "user_id").agg(F.count(one).alias("n"))
+    return a.join(b, c("user_id") == c("c_custkey"), "full").groupBy("c_custkey", "user_id").agg(F.count("*").alias("n"))
 
 
 @q("SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM events WHERE user_id = c_custkey)")
@@ -130,7 +129,7 @@ def join_cross(s, d):
    "SELECT experiment, s AS \"start\", e AS \"end\", count(*) AS n FROM v JOIN c USING (experiment) WHERE day BETWEEN s AND e GROUP BY ALL")
 def join_range(s, d):
     v = T.views(s, d).select("member", F.concat(F.lit("exp"), (c("k") % 4).cast("string")).alias("experiment"), "day")
-    return interval_join(v, "day", T.ranges(s), "start", "end", ["experiment"]).groupBy("experiment", "start", "end").agg(F.count(one).alias("n"))
+    return interval_join(v, "day", T.ranges(s), "start", "end", ["experiment"]).groupBy("experiment", "start", "end").agg(F.count("*").alias("n"))
 
 
 @q("WITH p AS (SELECT user_id, ts, max(event_id) AS pid FROM events WHERE event_type = 'purchase' GROUP BY ALL) "
@@ -143,7 +142,7 @@ def join_asof(s, d):
 
 @q("SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS qty FROM lineitem GROUP BY ALL")
 def agg_basic(s, d):
-    return t(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.count(one).alias("n"), F.sum("l_quantity").cast("bigint").alias("qty"))
+    return t(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.sum("l_quantity").cast("bigint").alias("qty"))
 
 
 @q("SELECT p_type, max(p_name) AS last, min(p_brand) AS first FROM part GROUP BY 1")
@@ -180,12 +179,12 @@ def agg_collect(s, d):
 
 @q("SELECT l_returnflag, l_linestatus, CAST(GROUPING_ID(l_returnflag, l_linestatus) AS INT) AS gid, count(*) AS n FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)")
 def rollup(s, d):
-    return t(s, d, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.grouping_id().cast("int").alias("gid"), F.count(one).alias("n"))
+    return t(s, d, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.grouping_id().cast("int").alias("gid"), F.count("*").alias("n"))
 
 
 @q("SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1 HAVING count(*) >= 12")
 def having(s, d):
-    return t(s, d, "orders").groupBy("o_custkey").agg(F.count(one).alias("n")).where("n >= 12")
+    return t(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n")).where("n >= 12")
 
 
 @q("SELECT o_orderkey, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(4) OVER w AS nt FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderkey)")
@@ -209,7 +208,7 @@ def win_rows(s, d):
 @q("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY event_id RANGE BETWEEN 1000 PRECEDING AND 1000 FOLLOWING) AS n FROM events")
 def win_range(s, d):
     w = Window.partitionBy("user_id").orderBy("event_id").rangeBetween(-1000, 1000)
-    return t(s, d, "events").select("event_id", F.count(one).over(w).alias("n"))
+    return t(s, d, "events").select("event_id", F.count("*").over(w).alias("n"))
 
 
 @q("SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem ORDER BY l_orderkey, l_linenumber, l_partkey LIMIT 100 OFFSET 50")
@@ -307,7 +306,7 @@ def sql_subquery(s, d):
 
 @q("SELECT CAST(ts AS DATE) AS day, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view FROM events GROUP BY 1")
 def rel_pivot(s, d):
-    p = t(s, d, "events").groupBy(F.to_date("ts").alias("day")).pivot("event_type", ["click", "view"]).agg(F.count(one))
+    p = t(s, d, "events").groupBy(F.to_date("ts").alias("day")).pivot("event_type", ["click", "view"]).agg(F.count("*"))
     return p.select("day", F.coalesce("click", F.lit(0)).alias("click"), F.coalesce("view", F.lit(0)).alias("view"))
 
 
@@ -366,7 +365,7 @@ def udtf_ancestors(s, d):
             yield None, 1
 
     s.udtf.register("ancestors_of", Ancestors)
-    per = t(s, d, "events").groupBy(c("event_type").alias("e")).agg(F.count(one).alias("m"))
+    per = t(s, d, "events").groupBy(c("event_type").alias("e")).agg(F.count("*").alias("m"))
     return s.sql("SELECT a.etype, a.gid, sum(m) AS n FROM {per}, LATERAL ancestors_of(e) a GROUP BY a.etype, a.gid", per=per)
 
 

@@ -95,7 +95,7 @@ also("cost_bytes", _by_cost(C.by_bytes(20_000)), _index_sql("CAST(sum(8*6 + 8*2
 also("cost_keys", _by_cost(C.by_keys(100)), _index_sql("1", 100))
 also("cost_group_keys", _by_cost(C.by_group_keys(["o_orderpriority", "o_orderstatus"], 4096, 64)), _index_sql("64 * count(DISTINCT (o_orderpriority, o_orderstatus))", 4096))
 also("cost_cube_work", _by_cost(C.by_ancestors([("a", "b"), ("a",), ()], 900)), _index_sql("3 * count(*)", 900))
-also("cost_custom", _by_cost(C.by_expr(F.sum(F.length("o_orderpriority")), 5000)), _index_sql("CAST(sum(length(o_orderpriority)) AS BIGINT)", 5000))
+also("cost_custom", lambda s, d: _by_cost(C.by_expr(F.sum(F.length("o_orderpriority")), 5000))(s, d), _index_sql("CAST(sum(length(o_orderpriority)) AS BIGINT)", 5000))
 also("cost_any_of", _by_cost(C.any_of(C.by_rows(500), C.by_keys(20))), _index_sql("greatest(CAST(ceil(count(*) * 1000000.0 / 500) AS BIGINT), CAST(ceil(1000000.0 / 20) AS BIGINT))", 1_000_000))
 
 
@@ -261,18 +261,18 @@ _TAB1 = f"WITH {_STAR} " + _gs_sql("star", _W5DIMS, _W5, _MEMBERS_N)
 
 
 def _per_member(dims, sets, pair, measure=(), form="native", limit=2_000_000):
-    return lambda s, d: K.cube_per_member(_star_units(s, d, dims), dims, sets, pair, measure, form, limit)
+    return lambda s, d: K.cube_per_member(_star_units(s, d, dims), dims, sets, pair(), measure, form, limit)
 
 
-also("cube_pm_count_distinct", _per_member(_W5DIMS, None, K.count_distinct()), _CUBE4)
-also("cube_pm_stream", _per_member(_W5DIMS, None, K.count_distinct(), (), "stream", 300), _CUBE4)
-also("w5_table1", _per_member(_W5DIMS, _W5, K.count_distinct()), _TAB1)
+also("cube_pm_count_distinct", _per_member(_W5DIMS, None, K.count_distinct), _CUBE4)
+also("cube_pm_stream", _per_member(_W5DIMS, None, K.count_distinct, (), "stream", 300), _CUBE4)
+also("w5_table1", _per_member(_W5DIMS, _W5, K.count_distinct), _TAB1)
 _PM = f"WITH {_STAR}, m AS (SELECT member, segment, returnflag, CAST(GROUPING_ID(segment, returnflag) AS INT) AS gid, CAST(sum(cents) AS BIGINT) AS total, max(cents) AS mx, min(cents) AS mn, count(*) AS c FROM star GROUP BY member, CUBE (segment, returnflag)) SELECT segment, returnflag, gid, "
 _VAR = "count(*) AS n, round(CAST(sum(total) AS DOUBLE) / count(*), 6) AS mean, round((CAST(sum(CAST(total AS DECIMAL(38,0)) * total) AS DOUBLE) / count(*) - (CAST(sum(total) AS DOUBLE) / count(*)) * (CAST(sum(total) AS DOUBLE) / count(*))) / 10000, 2) AS variance FROM m GROUP BY ALL"
-also("cube_pm_variance", _per_member(["segment", "returnflag"], None, K.moments_of_member_sum("cents"), ["cents"]), _PM + _VAR)
-also("cube_pm_generic", _per_member(["segment", "returnflag"], None, K.mean_of_member_max("cents"), ["cents"]), _PM + "count(*) AS n, round(CAST(sum(mx) AS DOUBLE) / count(*), 6) AS mean_max FROM m GROUP BY ALL")
-also("cube_pm_sum_min", _per_member(["segment", "returnflag"], None, K.sum_of_member_min("cents"), ["cents"]), _PM + "CAST(sum(mn) AS BIGINT) AS total_min FROM m GROUP BY ALL")
-also("udaf_pair", _per_member(["segment", "returnflag"], None, K.frequent_members(10)), _PM + "count(*) AS members, CAST(count(*) FILTER (c >= 10) AS BIGINT) AS frequent FROM m GROUP BY ALL")
+also("cube_pm_variance", _per_member(["segment", "returnflag"], None, lambda: K.moments_of_member_sum("cents"), ["cents"]), _PM + _VAR)
+also("cube_pm_generic", _per_member(["segment", "returnflag"], None, lambda: K.mean_of_member_max("cents"), ["cents"]), _PM + "count(*) AS n, round(CAST(sum(mx) AS DOUBLE) / count(*), 6) AS mean_max FROM m GROUP BY ALL")
+also("cube_pm_sum_min", _per_member(["segment", "returnflag"], None, lambda: K.sum_of_member_min("cents"), ["cents"]), _PM + "CAST(sum(mn) AS BIGINT) AS total_min FROM m GROUP BY ALL")
+also("udaf_pair", _per_member(["segment", "returnflag"], None, lambda: K.frequent_members(10)), _PM + "count(*) AS members, CAST(count(*) FILTER (c >= 10) AS BIGINT) AS frequent FROM m GROUP BY ALL")
 
 
 @query(f"WITH {_VIEWS} SELECT etype, count(*) AS n, count(DISTINCT member) AS users FROM views GROUP BY 1")
