@@ -306,7 +306,7 @@ def sql_subquery(s, d):
 
 @q("SELECT CAST(ts AS DATE) AS day, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view FROM events GROUP BY 1")
 def rel_pivot(s, d):
-    p = t(s, d, "events").groupBy(F.to_date("ts").alias("day")).pivot("event_type", ["click", "view"]).agg(F.count("*"))
+    p = t(s, d, "events").groupBy(F.to_date("ts").alias("day")).pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1)))
     return p.select("day", F.coalesce("click", F.lit(0)).alias("click"), F.coalesce("view", F.lit(0)).alias("view"))
 
 
