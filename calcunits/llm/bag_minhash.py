@@ -157,8 +157,9 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     to four words is one shingle; null and empty texts and rows with a null id link with nothing. Rows that repeat an id are one
     node. Equal multisets are joined once. Other columns are not read.
 
-    In each bucket every document is compared with a leader; what a leader settles needs no other comparison inside its
-    component, and rounds go on until no bucket holds uncompared documents of two components. No pair is left out.
+    Every document is compared with a leader of its buckets; what a leader settles needs no other comparison inside its
+    component. Buckets of two components are refined by the rarest shingles of their documents, which rules out only pairs that
+    cannot be similar, and rounds go on until no uncompared pair of two components is left. No pair is left out.
     """
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     sketch = cut(source.mapInArrow(_sketch, "doc_id long, n long, d1 long, d2 long, bands array<long>"), "sketches")
@@ -170,7 +171,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     members = cut(bands.join(sizes, ["band", "key"]), "buckets")
     wanted = members.groupBy("rep").agg(F.first("n").alias("n")).select("rep")
     codes = cut(source.join(wanted.withColumnRenamed("rep", "doc_id"), "doc_id").select(F.col("doc_id").alias("rep"), "text").mapInArrow(_codes, "rep long, codes array<long>").dropDuplicates(["rep"]), "shingles")
-    roots = linked_components(members, lambda pairs: _verified(pairs, codes), SIMILARITY)
+    roots = linked_components(members, lambda pairs: _verified(pairs, codes), codes, SIMILARITY)
     members_of = reps.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("d1", "d2", "n", F.coalesce("root", "rep").alias("root"))
     out = sketch.join(members_of, ["d1", "d2", "n"], "left")
     class_id = F.coalesce("root", "doc_id")

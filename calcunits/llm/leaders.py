@@ -1,28 +1,69 @@
 """Components of verified candidates from banding buckets, without all pairs of a bucket.
 
-In each bucket members are compared with leaders. Members of one component need no comparison among themselves, so
-most families are settled by one leader; rounds with more leaders go on until no bucket holds uncompared members of two
-components. Which links exist is decided by the caller's exact verification alone.
+Each member is first compared with the smallest leader of its buckets, which settles most families. Buckets that still hold two
+components are refined exactly: codes of their members are ordered by how common they are, and two members can only be similar
+enough if they share a code among the first, rarest ones, at places that leave room for the overlap. Members that share such a
+code are compared with leaders again; rounds with more leaders go on until none holds uncompared members of two components.
+Which links exist is decided by the caller's exact verification alone.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import components, cut
 
-
-#: Leaders of a bucket in the first round, and how many times more in each later one.
-FIRST_LEADERS, MORE_LEADERS = 8, 32
-
-
-def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFrame], similarity: float) -> DataFrame:
+#: Leaders of a refined bucket in the first round, and how many times more in each later one.
+FIRST_LEADERS, MORE_LEADERS = 16, 64
+#: Codes are counted in so many slots, whatever the input: the table sent to all tasks has a fixed size.
+SLOTS = 1 << 20
+_EPS = 1e-6
+
+
+def _slot_counts(codes: DataFrame) -> np.ndarray:
+    """How many codes fall to each of the slots."""
+    counted = codes.select(F.explode("codes").alias("code")).groupBy(F.col("code").bitwiseAND(SLOTS - 1).cast("int").alias("slot")).count().toArrow()
+    out = np.zeros(SLOTS, np.int64)
+    out[counted["slot"].to_numpy()] = counted["count"].to_numpy()
+    return out
+
+
+def _prefixes(codes: DataFrame, similarity: float) -> DataFrame:
+    """(key, rep, n, pos): the rarest codes of each ``rep``, one of which any similar one has as well. ``codes``: (rep, codes), distinct codes."""
+    counts = codes.sparkSession.sparkContext.broadcast(_slot_counts(codes))
+
+    def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common = counts.value
+        for batch in batches:
+            lists = batch.column("codes")
+            edge, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
+            edge, flat = edge - edge[0], flat[edge[0] : edge[-1]]
+            size = np.diff(edge)
+            of = np.repeat(np.arange(len(size)), size)
+            count = common[flat & (SLOTS - 1)]
+            order = np.lexsort((flat, count, of))
+            place = np.arange(len(flat)) - np.repeat(edge[:-1], size)
+            longest = size - np.ceil(similarity * size - _EPS).astype(np.int64)
+            # a code that stands alone in its slot is shared with nobody
+            keep = np.flatnonzero((place <= longest[of]) & (count[order] > 1))
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(flat[order[keep]]), batch.column("rep").take(pa.array(of[keep])), pa.array(size[of[keep]].astype(np.int64)), pa.array(place[keep].astype(np.int64))], ["key", "rep", "n", "pos"]
+            )
+
+    rep = codes.schema["rep"].dataType.simpleString()
+    return codes.mapInArrow(first, f"key long, rep {rep}, n long, pos long")
+
+
+def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFrame], codes: DataFrame, similarity: float) -> DataFrame:
     """(node, root) of the linked nodes. ``members``: (band, key, rep, n, leader), stored; ``n``: the node's size.
 
-    ``verified`` keeps those of the pairs (a, b), a < b, that link. A pair whose sizes exclude the similarity is not verified.
+    ``codes``: (rep, codes) of all nodes, stored; the overlap of two nodes is that of their codes. ``verified`` keeps those of the
+    pairs (a, b), a < b, that link. A pair whose sizes or places exclude the similarity is not verified.
     """
     # first each node with the smallest of its leaders
     sizes = members.select(F.col("rep").alias("a"), F.col("n").alias("na")).distinct()
@@ -30,10 +71,10 @@ def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFr
     done = cut(asked.where(F.least("n", "na") >= similarity * F.greatest("n", "na")).select("a", F.col("rep").alias("b")), "compared")
     links = cut(verified(done), "links")
     leaders, roots = FIRST_LEADERS, components(links, "a", "b")
+    unsettled = _open(_rooted(members.select("band", "key", "rep"), roots), ["band", "key"]).select("rep").distinct()
+    prefixes = cut(_prefixes(codes.join(unsettled, "rep", "left_semi"), similarity), "prefixes")
     while True:
-        now = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("band", "key", "rep", "n", F.coalesce("root", "rep").alias("root"))
-        open_ = now.groupBy("band", "key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("band", "key")
-        now = cut(_ranked(now.join(open_, ["band", "key"])), "open-buckets")
+        now = cut(_open(_rooted(prefixes, roots), ["key"]).withColumn("nth", F.row_number().over(Window.partitionBy("key").orderBy("rep"))), "open-buckets")
         while True:
             pairs = cut(_pairs(now, leaders, similarity).join(done, ["a", "b"], "left_anti"), "pairs")
             more = _more(now, leaders)
@@ -50,19 +91,29 @@ def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFr
             return roots
 
 
-def _ranked(now: DataFrame) -> DataFrame:
-    return now.withColumn("nth", F.row_number().over(Window.partitionBy("band", "key").orderBy("rep")))
+def _rooted(rows: DataFrame, roots: DataFrame) -> DataFrame:
+    return rows.join(roots.withColumnRenamed("node", "rep"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
+
+
+def _open(rows: DataFrame, key: list[str]) -> DataFrame:
+    """Rows of the buckets that hold two components."""
+    several = rows.groupBy(*key).agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select(*key)
+    return rows.join(several, key)
 
 
 def _more(now: DataFrame, leaders: int) -> bool:
     """True if some open bucket has members of two components beyond its first ``leaders``."""
-    rest = now.where(F.col("nth") > leaders).groupBy("band", "key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"))
+    rest = now.where(F.col("nth") > leaders).groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"))
     return rest.where("lo <> hi").limit(1).count() > 0
 
 
 def _pairs(now: DataFrame, leaders: int, similarity: float) -> DataFrame:
-    """Pairs of different components between the first members of an open bucket and all of it."""
-    first = now.where(F.col("nth") <= leaders).select("band", "key", F.col("rep").alias("x"), F.col("root").alias("rx"), F.col("n").alias("nx"))
-    other = now.select("band", "key", F.col("rep").alias("y"), F.col("root").alias("ry"), F.col("n").alias("ny"))
-    met = first.join(other, ["band", "key"]).where(F.col("rx") != F.col("ry")).where(F.least("nx", "ny") >= similarity * F.greatest("nx", "ny"))
+    """Pairs of different components between the first members of an open bucket and all of it.
+
+    At the first code that two nodes share, their overlap is at most what follows in either.
+    """
+    first = now.where(F.col("nth") <= leaders).select("key", F.col("rep").alias("x"), F.col("root").alias("rx"), F.col("n").alias("nx"), F.col("pos").alias("px"))
+    other = now.select("key", F.col("rep").alias("y"), F.col("root").alias("ry"), F.col("n").alias("ny"), F.col("pos").alias("py"))
+    room = F.least(F.col("nx") - F.col("px"), F.col("ny") - F.col("py"))
+    met = first.join(other, "key").where((F.col("rx") != F.col("ry")) & (room * (1 + similarity) >= similarity * (F.col("nx") + F.col("ny")) - _EPS))
     return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
