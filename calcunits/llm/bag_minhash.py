@@ -171,7 +171,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     members = cut(bands.join(sizes, ["band", "key"]), "buckets")
     wanted = members.groupBy("rep").agg(F.first("n").alias("n")).select("rep")
     codes = cut(source.join(wanted.withColumnRenamed("rep", "doc_id"), "doc_id").select(F.col("doc_id").alias("rep"), "text").mapInArrow(_codes, "rep long, codes array<long>").dropDuplicates(["rep"]), "shingles")
-    roots = linked_components(members, lambda pairs: _verified(pairs, codes), codes, SIMILARITY)
+    roots = linked_components(members, lambda pairs: _verified(pairs, codes), lambda some: codes.join(some, "rep", "left_semi"), SIMILARITY)
     members_of = reps.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("d1", "d2", "n", F.coalesce("root", "rep").alias("root"))
     out = sketch.join(members_of, ["d1", "d2", "n"], "left")
     class_id = F.coalesce("root", "doc_id")

@@ -59,10 +59,10 @@ def _prefixes(codes: DataFrame, similarity: float) -> DataFrame:
     return codes.mapInArrow(first, f"key long, rep {rep}, n long, pos long")
 
 
-def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFrame], codes: DataFrame, similarity: float) -> DataFrame:
+def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFrame], codes: Callable[[DataFrame], DataFrame], similarity: float) -> DataFrame:
     """(node, root) of the linked nodes. ``members``: (band, key, rep, n, leader), stored; ``n``: the node's size.
 
-    ``codes``: (rep, codes) of all nodes, stored; the overlap of two nodes is that of their codes. ``verified`` keeps those of the
+    ``codes`` gives (rep, codes) of the nodes in a column ``rep``; the overlap of two nodes is that of their codes. ``verified`` keeps those of the
     pairs (a, b), a < b, that link. A pair whose sizes or places exclude the similarity is not verified.
     """
     # first each node with the smallest of its leaders
@@ -72,7 +72,7 @@ def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFr
     links = cut(verified(done), "links")
     leaders, roots = FIRST_LEADERS, components(links, "a", "b")
     unsettled = _open(_rooted(members.select("band", "key", "rep"), roots), ["band", "key"]).select("rep").distinct()
-    prefixes = cut(_prefixes(codes.join(unsettled, "rep", "left_semi"), similarity), "prefixes")
+    prefixes = cut(_prefixes(codes(unsettled), similarity), "prefixes")
     while True:
         now = cut(_open(_rooted(prefixes, roots), ["key"]).withColumn("nth", F.row_number().over(Window.partitionBy("key").orderBy("rep"))), "open-buckets")
         while True:
