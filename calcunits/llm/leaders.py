@@ -25,14 +25,41 @@ SLOTS = 1 << 20
 _EPS = 1e-6
 
 
+def _flat(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+    """(edges of the lists, codes) of a batch."""
+    lists = batch.column("codes")
+    edge, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
+    return edge - edge[0], flat[edge[0] : edge[-1]]
+
+
+def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    total = np.zeros(SLOTS, np.int64)
+    for batch in batches:
+        total += np.bincount(_flat(batch)[1] & (SLOTS - 1), minlength=SLOTS)
+    slots = np.flatnonzero(total)
+    yield pa.RecordBatch.from_arrays([pa.array(slots.astype(np.int32)), pa.array(total[slots])], ["slot", "n"])
+
+
 def _slot_counts(codes: DataFrame) -> np.ndarray:
-    """How many codes fall to each of the slots."""
-    counted = codes.select(F.explode("codes").alias("code")).groupBy(F.col("code").bitwiseAND(SLOTS - 1).cast("int").alias("slot")).count().toArrow()
+    """How many codes fall to each of the slots; every task sends one number a slot."""
+    counted = codes.select("codes").mapInArrow(_counted, "slot int, n long").groupBy("slot").agg(F.sum("n").alias("n")).toArrow()
     out = np.zeros(SLOTS, np.int64)
-    out[counted["slot"].to_numpy()] = counted["count"].to_numpy()
+    out[counted["slot"].to_numpy()] = counted["n"].to_numpy()
     return out
 
 
+def _by_rarity(of: np.ndarray, count: np.ndarray, flat: np.ndarray) -> np.ndarray:
+    """The order of ``of``, then of how common a code is (in steps of an eighth of a power of two), then of the code."""
+    step = np.minimum((8 * np.log2(count)).astype(np.uint64), np.uint64(511))
+    free = 64 - int(of[-1]).bit_length() - 9 if len(of) else 0
+    word = (of.astype(np.uint64) << np.uint64(max(free, 0) + 9)) | (step << np.uint64(max(free, 0))) | (flat.view(np.uint64) >> np.uint64(64 - free) if free > 0 else np.uint64(0))
+    order = np.argsort(word)
+    tied = np.flatnonzero(word[order[1:]] == word[order[:-1]])
+    if (flat[order[tied]] != flat[order[tied + 1]]).any():
+        return np.lexsort((flat.view(np.uint64), step, of))
+    return order
+
+
 def _prefixes(codes: DataFrame, similarity: float) -> DataFrame:
     """(key, rep, n, pos): the rarest codes of each ``rep``, one of which any similar one has as well. ``codes``: (rep, codes), distinct codes."""
     counts = codes.sparkSession.sparkContext.broadcast(_slot_counts(codes))
@@ -40,13 +67,11 @@ def _prefixes(codes: DataFrame, similarity: float) -> DataFrame:
     def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         common = counts.value
         for batch in batches:
-            lists = batch.column("codes")
-            edge, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
-            edge, flat = edge - edge[0], flat[edge[0] : edge[-1]]
+            edge, flat = _flat(batch)
             size = np.diff(edge)
             of = np.repeat(np.arange(len(size)), size)
             count = common[flat & (SLOTS - 1)]
-            order = np.lexsort((flat, count, of))
+            order = _by_rarity(of, count, flat)
             place = np.arange(len(flat)) - np.repeat(edge[:-1], size)
             longest = size - np.ceil(similarity * size - _EPS).astype(np.int64)
             # a code that stands alone in its slot is shared with nobody
