@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, table
+from .common import cut, settled, table
 from .leaders import linked_components
 from .words import Chunk, chunks, mix
 
@@ -150,6 +150,16 @@ def _verified(pairs: DataFrame, codes: DataFrame) -> DataFrame:
     return both.where(F.col("same") >= SIMILARITY * (F.col("all") - F.col("same"))).select("a", "b")
 
 
+def _roots(source: DataFrame, reps: DataFrame) -> DataFrame:
+    """(node, root) of the linked ones of the multisets ``reps``: (rep, n, bands); ``source`` has their texts."""
+    bands = reps.select("rep", "n", F.posexplode("bands").alias("band", "key"))
+    sizes = bands.groupBy("band", "key").agg(F.count("*").alias("c"), F.min("rep").alias("leader")).where("c > 1").select("band", "key", "leader")
+    members = cut(bands.join(sizes, ["band", "key"]), "buckets")
+    wanted = members.groupBy("rep").agg(F.first("n").alias("n")).select("rep")
+    codes = cut(source.join(wanted.withColumnRenamed("rep", "doc_id"), "doc_id").select(F.col("doc_id").alias("rep"), "text").mapInArrow(_codes, "rep long, codes array<long>").dropDuplicates(["rep"]), "shingles")
+    return linked_components(members, lambda pairs: _verified(pairs, codes), lambda some: codes.join(some, "rep", "left_semi"), SIMILARITY)
+
+
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per row of ``docs``: doc_id, class_id (smallest id reachable by links), kept (doc_id = class_id), n_shingles.
 
@@ -166,12 +176,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     sound = sketch.where("n > 0 and doc_id is not null")
     reps = sound.groupBy("d1", "d2", "n").agg(F.min("doc_id").alias("rep"), F.min_by("bands", "doc_id").alias("bands"))
     reps = cut(reps, "multisets")
-    bands = reps.select("rep", "n", F.posexplode("bands").alias("band", "key"))
-    sizes = bands.groupBy("band", "key").agg(F.count("*").alias("c"), F.min("rep").alias("leader")).where("c > 1").select("band", "key", "leader")
-    members = cut(bands.join(sizes, ["band", "key"]), "buckets")
-    wanted = members.groupBy("rep").agg(F.first("n").alias("n")).select("rep")
-    codes = cut(source.join(wanted.withColumnRenamed("rep", "doc_id"), "doc_id").select(F.col("doc_id").alias("rep"), "text").mapInArrow(_codes, "rep long, codes array<long>").dropDuplicates(["rep"]), "shingles")
-    roots = linked_components(members, lambda pairs: _verified(pairs, codes), lambda some: codes.join(some, "rep", "left_semi"), SIMILARITY)
+    roots = settled(docs.sparkSession, "roots", lambda: _roots(source, reps))
     members_of = reps.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("d1", "d2", "n", F.coalesce("root", "rep").alias("root"))
     out = sketch.join(members_of, ["d1", "d2", "n"], "left")
     class_id = F.coalesce("root", "doc_id")
