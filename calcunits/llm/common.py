@@ -35,17 +35,23 @@ def cut(df: DataFrame, name: str) -> DataFrame:
 
     The table replaces the shuffles that made it, so their files are removed once it is written.
     """
-    spark = df.sparkSession
-    path, before = new_path(spark, name), spark.conf.get(_CLEANUP, "false")
-    spark.conf.set(_CLEANUP, "true")
-    try:
-        df.write.parquet(path)
-    finally:
-        spark.conf.set(_CLEANUP, before)
+    path = new_path(df.sparkSession, name)
+    out = _written(df, path)
     made = _made.get()
     if made is not None:
         made.append(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return out
+
+
+def _written(df: DataFrame, path: str) -> DataFrame:
+    conf = df.sparkSession.conf
+    before = conf.get(_CLEANUP, "false")
+    conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        conf.set(_CLEANUP, before)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def settled(spark: SparkSession, name: str, make: Callable[[], DataFrame]) -> DataFrame:
@@ -59,8 +65,20 @@ def settled(spark: SparkSession, name: str, make: Callable[[], DataFrame]) -> Da
         _made.reset(outer)
     out = cut(df, name)
     for path in passed:
-        there = spark._jvm.org.apache.hadoop.fs.Path(path)
-        there.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(there, True)
+        _remove(spark, path)
+    return out
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    there = spark._jvm.org.apache.hadoop.fs.Path(path)
+    there.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(there, True)
+
+
+def pass_on(spark: SparkSession, name: str, df: DataFrame, use: Callable[[DataFrame], tuple[DataFrame, ...]]) -> tuple[DataFrame, ...]:
+    """What ``use`` makes of the table that ``df`` is cut to; all of it must be cut itself, as the table is removed then."""
+    path = new_path(spark, name)
+    out = use(_written(df, path))
+    _remove(spark, path)
     return out
 
 
