@@ -12,7 +12,7 @@ from itertools import combinations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import table
@@ -30,8 +30,10 @@ FAMILIES = {
     "semitic": "am ar he mt",
     "austronesian": "id jv ms tl",
 }
-#: Bounds of the training sample: languages, rows of each, characters of each row; and the size of the hashed feature space.
+#: Bounds of the training sample: languages, distinct texts of each, characters of each text; and the size of the hashed feature space.
 MAX_LANGS, ROWS_PER_LANG, TRAIN_CHARS, DIM = 200, 600, 4000, 1 << 13
+#: The sample takes the least digests under this salt.
+SALT = 10
 
 
 def family_of(lang: str) -> str:
@@ -124,21 +126,27 @@ def fit(texts: list[str], langs: list[str]) -> Model:
     return Model(families, members, heads, np.ascontiguousarray(folded.T, dtype=np.float32), w[:, -1] - folded @ mean)
 
 
+def sample(rows: DataFrame) -> DataFrame:
+    """(lang, digest) of the texts to learn from: ROWS_PER_LANG of a language, or all its distinct texts if they are fewer.
+
+    Copies of a text are one text. Tasks pass on ROWS_PER_LANG rows of a language at most before they are merged.
+    """
+    texts = rows.select("lang", "digest").distinct()
+    top = texts.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MAX_LANGS).select("lang")
+    least = Window.partitionBy("lang").orderBy(F.xxhash64(F.lit(SALT), "digest"), "digest")
+    return texts.join(F.broadcast(top), "lang").withColumn("at", F.row_number().over(least)).where(F.col("at") <= ROWS_PER_LANG).drop("at")
+
+
 def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang") -> Model | None:
-    """Fits on at most ROWS_PER_LANG rows of each of the MAX_LANGS most frequent languages, chosen by hash of the text.
+    """Fits on min(ROWS_PER_LANG, its distinct texts) texts of each of the MAX_LANGS languages with the most of them.
 
     Null languages, null texts and texts without a letter teach nothing. Without a usable row there is no model.
     """
-    rows = labelled.select(F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang")).where("text is not null and lang is not null")
-    counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MAX_LANGS).collect()}
-    if not counts:
-        return None
-    # each language has its own share; what the hash lets through is few rows more or less than wanted
-    share = F.lit(0)
-    for lang, n in counts.items():
-        share = F.when(F.col("lang") == lang, int(min(1.0, ROWS_PER_LANG / n) * 1_000_000)).otherwise(share)
-    some = rows.where(F.pmod(F.xxhash64("text", "lang"), F.lit(1_000_000)) < share).select(F.substring("text", 1, TRAIN_CHARS).alias("text"), "lang")
-    got = [r for r in some.limit(3 * ROWS_PER_LANG * len(counts)).collect() if has_letter(r["text"])]
+    rows = labelled.select(F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang")).where(F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
+    rows = rows.withColumn("digest", F.unhex(F.sha2("text", 256)))
+    some = rows.join(F.broadcast(sample(rows)), ["lang", "digest"]).select("lang", "digest", F.substring("text", 1, TRAIN_CHARS).alias("text"))
+    got = [r for r in some.dropDuplicates(["lang", "digest"]).collect() if has_letter(r["text"])]
+    got.sort(key=lambda r: (r["lang"], bytes(r["digest"])))
     return fit([r["text"] for r in got], [r["lang"] for r in got]) if got else None
 
 

@@ -204,6 +204,18 @@ def test_language_of_held_out_rows(spark):
     assert language_id.keep_known(df).count() == 240
 
 
+def test_copies_do_not_crowd_out_a_language(spark, monkeypatch):
+    """4,000 copies of one French text and ten others: the sample has distinct texts of each language."""
+    monkeypatch.setattr(language_id, "ROWS_PER_LANG", 8)
+    words = {"en": "the of and with that have this from".split(), "fr": "le la des les est dans que pour".split()}
+    rng = np.random.default_rng(4)
+    own = [(" ".join(rng.choice(words[k], 30)), k) for k in ["en"] * 40 + ["fr"] * 10]
+    copies = spark.range(4000).select(F.lit(" ".join(words["fr"] * 4)).alias("text"), F.lit("fr").alias("lang"))
+    df = spark.createDataFrame(own, "text string, lang string").union(copies).withColumn("doc_id", F.monotonically_increasing_id())
+    wrong = language_id.identify(df).join(df.select("doc_id", "lang"), "doc_id").where("lang_pred <> lang")
+    assert wrong.count() == 0
+
+
 def test_tree_weighting_equals_the_recursion(docs):
     """Scores against a plain dictionary version of the same mixture."""
     from math import lgamma, log, log10, log2
