@@ -12,6 +12,7 @@ from itertools import combinations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -30,8 +31,8 @@ FAMILIES = {
     "semitic": "am ar he mt",
     "austronesian": "id jv ms tl",
 }
-#: Bounds of the training sample: languages, distinct texts of each, characters of each text; and the size of the hashed feature space.
-MAX_LANGS, ROWS_PER_LANG, TRAIN_CHARS, DIM = 200, 600, 4000, 1 << 13
+#: Bounds of the training sample: languages and distinct texts of each; and the size of the hashed feature space.
+MAX_LANGS, ROWS_PER_LANG, DIM = 200, 600, 1 << 13
 #: The sample takes the least digests under this salt.
 SALT = 10
 
@@ -99,16 +100,17 @@ class Model:
         return best, float(np.clip(sure * wins[best] / (len(langs) - 1), 0, 1))
 
 
-def fit(texts: list[str], langs: list[str]) -> Model:
+def fit(x: np.ndarray, langs: list[str]) -> Model:
+    """Fits on a row of feature frequencies for each text; ``x`` is overwritten."""
     known = sorted(set(langs))
     members: dict[str, list[str]] = {}
     for lang in known:
         members.setdefault(family_of(lang), []).append(lang)
     families = sorted(members)
-    x = np.stack([np.bincount(f, minlength=DIM) / len(f) for f in map(_features, texts)]).astype(np.float32) if texts else np.zeros((0, DIM), np.float32)
-    scale = 1 / (x.std(0) + 1e-4) if len(x) else np.ones(DIM)
-    mean = x.mean(0) if len(x) else np.zeros(DIM)
-    x = ((x - mean) * scale / DIM**0.5).astype(np.float32)
+    scale = 1 / (x.std(0) + 1e-4)
+    mean = x.mean(0)
+    x -= mean
+    x *= scale / DIM**0.5
     own = np.array(langs)
     kin = np.array([family_of(k) for k in langs])
     heads, columns = [], []
@@ -137,6 +139,24 @@ def sample(rows: DataFrame) -> DataFrame:
     return texts.join(F.broadcast(top), "lang").withColumn("at", F.row_number().over(least)).where(F.col("at") <= ROWS_PER_LANG).drop("at")
 
 
+def _frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Numbers and relative frequencies of the features of each whole text, at most DIM of them; copies in a task are read once."""
+    seen = set()  # no more than the sample has texts
+    for batch in batches:
+        out: list[list] = [[], [], [], []]
+        for lang, digest, text in zip(batch.column("lang").to_pylist(), batch.column("digest").to_pylist(), batch.column("text"), strict=True):
+            if (lang, digest) in seen or not has_letter(t := text.as_py()):
+                continue
+            seen.add((lang, digest))
+            found = _features(t)
+            n = np.bincount(found, minlength=DIM)
+            at = np.flatnonzero(n)
+            for column, value in zip(out, (lang, digest, at.astype(np.uint16).tobytes(), (n[at] / len(found)).astype(np.float32).tobytes()), strict=True):
+                column.append(value)
+        kinds = (pa.string(), pa.binary(), pa.binary(), pa.binary())
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], ["lang", "digest", "at", "share"])
+
+
 def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang") -> Model | None:
     """Fits on min(ROWS_PER_LANG, its distinct texts) texts of each of the MAX_LANGS languages with the most of them.
 
@@ -144,10 +164,15 @@ def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang") -
     """
     rows = labelled.select(F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang")).where(F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
     rows = rows.withColumn("digest", F.unhex(F.sha2("text", 256)))
-    some = rows.join(F.broadcast(sample(rows)), ["lang", "digest"]).select("lang", "digest", F.substring("text", 1, TRAIN_CHARS).alias("text"))
-    got = [r for r in some.dropDuplicates(["lang", "digest"]).collect() if has_letter(r["text"])]
+    some = rows.join(F.broadcast(sample(rows)), ["lang", "digest"]).select("lang", "digest", "text")
+    got = some.mapInArrow(_frequencies, "lang string, digest binary, at binary, share binary").dropDuplicates(["lang", "digest"]).collect()
+    if not got:
+        return None
     got.sort(key=lambda r: (r["lang"], bytes(r["digest"])))
-    return fit([r["text"] for r in got], [r["lang"] for r in got]) if got else None
+    x = np.zeros((len(got), DIM), np.float32)
+    for row, r in zip(x, got, strict=True):
+        row[np.frombuffer(r["at"], np.uint16)] = np.frombuffer(r["share"], np.float32)
+    return fit(x, [r["lang"] for r in got])
 
 
 def predictor(spark: SparkSession, model: Model | None):

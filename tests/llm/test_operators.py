@@ -216,6 +216,16 @@ def test_copies_do_not_crowd_out_a_language(spark, monkeypatch):
     assert wrong.count() == 0
 
 
+def test_whole_texts_are_learned_from(spark):
+    """French texts of 20,000 characters open with 4,500 in English, more than any prefix that was learned from."""
+    words = {"en": "the of and with that have this from".split(), "fr": "le la des les est dans que pour".split()}
+    rng = np.random.default_rng(6)
+    prose = lambda k, n: " ".join(rng.choice(words[k], n))
+    rows = [(i, prose("en", 1000) if i % 2 else f"{prose('en', 1000)[:4500]} {prose('fr', 4000)}", "en" if i % 2 else "fr") for i in range(80)]
+    got = {r["doc_id"]: r["lang_pred"] for r in language_id.identify(spark.createDataFrame(rows, "doc_id bigint, text string, lang string")).collect()}
+    assert all(got[i] == k for i, _, k in rows)
+
+
 def test_tree_weighting_equals_the_recursion(docs):
     """Scores against a plain dictionary version of the same mixture."""
     from math import lgamma, log, log10, log2
