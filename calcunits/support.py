@@ -103,6 +103,12 @@ def join_full(s, d):
     return a.join(b, c("user_id") == c("c_custkey"), "full").groupBy("c_custkey", "user_id").agg(F.count("*").alias("n"))
 
 
+@q("SELECT doc_id, user_id, count(*) AS n FROM labels FULL JOIN events ON user_id = doc_id GROUP BY ALL")
+def join_full_whole(s, d):
+    """Whole tables that leave rows without a match on both sides: labels of later documents, users without a labelled one."""
+    return t(s, d, "labels").join(t(s, d, "events"), c("user_id") == c("doc_id"), "full").groupBy("doc_id", "user_id").agg(F.count("*").alias("n"))
+
+
 @q("SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM events WHERE user_id = c_custkey)")
 def join_semi(s, d):
     return t(s, d, "customer").join(t(s, d, "events"), c("user_id") == c("c_custkey"), "left_semi").select("c_custkey")

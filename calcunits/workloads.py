@@ -199,8 +199,18 @@ for _name, _form, _chunk in (("w1_mesh", "native", None), ("mesh_join_agg", "str
 
 @query(f"WITH {_STAR}, {_VIEWS} SELECT returnflag, etype, member, s.cents AS a_cents, v.cents AS b_cents, count(*) AS copies FROM star s JOIN views v USING (member) WHERE member % 10 = 3 GROUP BY ALL")
 def mesh_join_rows(s, d):
+    """A tenth of the members; ``mesh_join_rows_whole`` has all of them."""
+    return _mesh_rows(s, d, "member % 10 = 3")
+
+
+@query(f"WITH {_STAR}, {_VIEWS} SELECT returnflag, etype, member, s.cents AS a_cents, v.cents AS b_cents, count(*) AS copies FROM star s JOIN views v USING (member) GROUP BY ALL")
+def mesh_join_rows_whole(s, d):
+    return _mesh_rows(s, d)
+
+
+def _mesh_rows(s, d, some="true"):
     a, b = _mesh_units(s, d)
-    a.df, b.df = a.df.where("member % 10 = 3").withColumnRenamed("cents", "a_cents"), b.df.withColumnRenamed("cents", "b_cents")
+    a.df, b.df = a.df.where(some).withColumnRenamed("cents", "a_cents"), b.df.withColumnRenamed("cents", "b_cents")
     return M.mesh_join(a, b, ["member"], ["returnflag"], ["etype"]).groupBy("returnflag", "etype", "member", "a_cents", "b_cents").agg(F.count(F.lit(1)).alias("copies"))
 
 

@@ -41,6 +41,18 @@ def test_against_sql(spark, duck, name):
     assert a == sorted((tuple(_plain(r[i]) for i in at) for r in want.fetchall()), key=repr)
 
 
+@pytest.mark.parametrize("name", ["mesh_join_rows_whole", "join_full_whole"])
+def test_whole_tables_against_sql(spark, duck, name):
+    test_against_sql(spark, duck, name)
+
+
+def test_whole_tables_reach_the_joins(spark):
+    views = T.views(spark, SF).select("member").distinct().join(T.star(spark, SF).select("member").distinct(), "member")
+    assert workloads.QUERIES["mesh_join_rows_whole"](spark, SF).select("member").distinct().count() == views.count()
+    full = workloads.QUERIES["join_full_whole"](spark, SF)
+    assert full.where("doc_id is null").count() and full.where("user_id is null").count() and full.where("doc_id = user_id").count()
+
+
 def test_fewer_keys_shuffled_than_a_row_per_ancestor(spark):
     star = T.star(spark, SF).select("member", "segment", "region", "priority", "returnflag")
     us = P.partition_on_member_dims(star, ["segment", "region"])
