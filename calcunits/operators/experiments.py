@@ -18,6 +18,8 @@ from .units import LOCAL, PARTS, UnitSpec, build_units, build_units_like, unit_j
 
 RANGE = ["experiment", "start", "end"]
 GROUP = ["experiment", "segment", "variant", "start", "end"]
+#: More distinct metrics than these are not broadcast.
+BROADCAST_METRICS = 100_000
 
 
 def _exposures(assignments: DataFrame, ranges: DataFrame, multi: str, extra: Sequence[str] = ()) -> DataFrame:
@@ -83,7 +85,9 @@ def experiment_stats(metrics: DataFrame, assignments: DataFrame, ranges: DataFra
     totals = member_totals(metrics, assignments, ranges, match, multi, prefix_sums=prefix_sums)
     if denominator == "exposed":
         exposed = _exposures(assignments, ranges, multi)
-        all_ = exposed.join(F.broadcast(metrics.select("metric").distinct().limit(100_000)), how="cross")
+        names = metrics.select("metric").distinct()
+        few = names.limit(BROADCAST_METRICS + 1).count() <= BROADCAST_METRICS
+        all_ = exposed.join(F.broadcast(names) if few else names, how="cross")
         totals = all_.join(totals.drop(*LOCAL), [*GROUP, "metric", "member"], "left").withColumn("total", F.coalesce("total", F.lit(0)))
     return _moments(totals, [*GROUP, "metric"]).drop("_q")
 

@@ -72,6 +72,14 @@ def test_daily_roll_up_of_variance_is_wrong(spark):
     assert abs(E.daily_rollup_variance(*data).agg(F.sum("variance")).first()[0] - right) > 0.01 * abs(right)
 
 
+def test_exposed_members_count_for_every_metric(spark):
+    one = spark.sql("select 'e' as experiment, 's' as segment, 'v' as variant, 1L as member, date'2024-01-01' as day")
+    span = spark.sql("select 'e' as experiment, date'2024-01-01' as start, date'2024-01-07' as end")
+    metrics = spark.range(100_500).selectExpr("cast(id as string) as metric", "id % 2 + 1 as member", "date'2024-01-02' as day", "id as cents")
+    got = E.experiment_stats(metrics, one, span, denominator="exposed").agg(F.count("*"), F.sum("n"), F.sum("total")).first()
+    assert tuple(got) == (100_500, 100_500, sum(range(0, 100_500, 2)))
+
+
 def test_stream_of_deltas_is_idempotent(spark, tmp_path):
     v = T.views(spark, SF).select("member", "etype", "day")
     store = write_units(U.member_units(v.where("day < date'2024-01-20'"), rows=100), f"file://{tmp_path}/units")
