@@ -2,11 +2,12 @@
 
 Each task packs the pieces it encodes into a fixed number of open bins. A bitset keyed by free space finds the best
 fit; when all bins are open the fullest closes. What tasks leave unfilled is packed once more, bins as items, on rows of
-a few numbers, so no text or id ever moves.
+a few numbers, so no text or id ever moves; then no bin closes before its task ends.
 """
 
 from __future__ import annotations
 
+import sys
 import zlib
 from collections.abc import Iterator
 
@@ -92,7 +93,8 @@ def _pack(path: str, capacity: int, end_id: int):
 
 def _merge(capacity: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fit, task = BestFit(capacity), TaskContext.get().partitionId()
+        # all bins stay open: the items of a task are bounded in number
+        fit, task = BestFit(capacity, sys.maxsize), TaskContext.get().partitionId()
         for batch in batches:
             bins = batch.column("bin").to_pylist()
             placed = [fit.add(used) for used in batch.column("used").to_pylist()]

@@ -105,6 +105,14 @@ def test_best_fit_closes_the_fullest():
     assert [fit.add(n) for n in (7, 5, 6, 5, 4, 1)] == [(0, 0), (1, 0), (2, 0), (1, 5), (2, 6), (3, 0)]
 
 
+def test_loose_bins_stay_open(spark):
+    """300 bins of 700 tokens and 300 of 300 fill 300 sequences."""
+    loose = spark.createDataFrame([(i, 700 if i < 300 else 300) for i in range(600)], "bin bigint, used bigint").coalesce(1).sortWithinPartitions(F.desc("used"), "bin")
+    moved = loose.mapInArrow(packing._merge(1024), "bin long, merged long, shift long")
+    assert moved.select("merged").distinct().count() == 300
+    assert {r["shift"] for r in moved.collect()} == {0, 700}
+
+
 def test_sentencepiece_spans(docs):
     import sentencepiece
 
