@@ -330,7 +330,7 @@ also("staged_cube_variance", lambda s, d: P.staged_cube(_member_dim_units(s, d,
 
 @query(f"WITH {_STAR}, {_VIEWS} " + _gs_sql("star s JOIN views v USING (member)", ["returnflag", "etype", "k10"], [("returnflag", "etype"), ("etype", "k10")], "count(*) AS n"))
 def mesh_prefix_cube(s, d):
-    """The event type is in every set: it becomes the prefix, the table is keyed on the rest."""
+    """Sets that share the event type; the table is keyed on all columns, the shared one is not promoted."""
     a = U.build_units(T.star(s, d).select("member", "returnflag"), U.UnitSpec(("member",), C.by_rows(2000), ("returnflag", "member")))
     b = U.build_units_like(T.views(s, d).select("member", "etype", "k10"), a.index, ["member"], ("etype", "member"))
     cells = M.mesh_aggregate(a, b, ["member"], ["returnflag"], ["etype", "k10"], {"n": ("count", None, None)}, "factorized")
