@@ -48,7 +48,7 @@ def _written(df: DataFrame, path: str) -> DataFrame:
     before = conf.get(_CLEANUP, "false")
     conf.set(_CLEANUP, "true")
     try:
-        df.write.parquet(path)
+        df.write.option("compression", "zstd").parquet(path)
     finally:
         conf.set(_CLEANUP, before)
     return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -84,11 +84,25 @@ def _prefixes(codes: DataFrame, similarity: float) -> DataFrame:
     return codes.mapInArrow(first, f"key long, rep {rep}, n long, pos long")
 
 
-def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFrame], codes: Callable[[DataFrame], DataFrame], similarity: float) -> DataFrame:
-    """(node, root) of the linked nodes. ``members``: (band, key, rep, n, leader), stored; ``n``: the node's size.
+def rare_codes(codes: DataFrame, similarity: float) -> DataFrame:
+    """What ``_prefixes`` gives, with DataFrame functions only: codes are counted exactly. Codes that one ``rep`` alone has are its rarest and give no key."""
+    rows = codes.select("rep", F.size("codes").cast("long").alias("n"), F.explode("codes").alias("key"))
+    counts = rows.groupBy("key").agg(F.count("*").alias("c")).where("c > 1")
+    shared = rows.join(counts, "key").groupBy("rep", "n").agg(F.sort_array(F.collect_list(F.struct("c", "key"))).alias("shared"))
+    alone = F.col("n") - F.size("shared")
+    longest = F.col("n") - F.ceil(similarity * F.col("n") - _EPS)
+    shared = shared.select("rep", "n", alone.alias("alone"), longest.alias("longest"), F.posexplode("shared").alias("i", "code"))
+    return shared.select(F.col("code.key").alias("key"), "rep", "n", (F.col("alone") + F.col("i")).alias("pos"), "longest").where("pos <= longest").drop("longest")
+
+
+def linked_components(
+    members: DataFrame, verified: Callable[[DataFrame], DataFrame], codes: Callable[[DataFrame], DataFrame], similarity: float, rarest: Callable[[DataFrame, float], DataFrame] = _prefixes, small: int = 0
+) -> DataFrame:
+    """(node, root) of the linked nodes. ``members``: (band, key, rep, n, leader), stored; ``n``: the node's size; with ``small``, ``c``: members of the bucket.
 
     ``codes`` gives (rep, codes) of the nodes in a column ``rep``; the overlap of two nodes is that of their codes. ``verified`` keeps those of the
-    pairs (a, b), a < b, that link. A pair whose sizes or places exclude the similarity is not verified.
+    pairs (a, b), a < b, that link. A pair whose sizes or places exclude the similarity is not verified. Buckets of at most ``small`` members
+    are compared whole, so that the pairs grow with the members; ``rarest`` refines the others.
     """
     # first each node with the smallest of its leaders
     sizes = members.select(F.col("rep").alias("a"), F.col("n").alias("na")).distinct()
@@ -96,8 +110,15 @@ def linked_components(members: DataFrame, verified: Callable[[DataFrame], DataFr
     done = cut(asked.where(F.least("n", "na") >= similarity * F.greatest("n", "na")).select("a", F.col("rep").alias("b")), "compared")
     links = cut(verified(done), "links")
     leaders, roots = FIRST_LEADERS, components(links, "a", "b")
-    unsettled = _open(_rooted(members.select("band", "key", "rep"), roots), ["band", "key"]).select("rep").distinct()
-    prefixes = cut(_prefixes(codes(unsettled), similarity), "prefixes")
+    large = members
+    if small:
+        few = _open(_rooted(members.where(F.col("c") <= small).select("band", "key", "rep"), roots), ["band", "key"])
+        pairs = cut(_all_pairs(few).join(done, ["a", "b"], "left_anti"), "pairs")
+        links = cut(links.unionByName(verified(pairs)), "links")
+        done, roots = cut(done.unionByName(pairs), "compared"), components(links, "a", "b")
+        large = members.where(F.col("c") > small)
+    unsettled = _open(_rooted(large.select("band", "key", "rep"), roots), ["band", "key"]).select("rep").distinct()
+    prefixes = cut(rarest(codes(unsettled), similarity), "prefixes")
     while True:
         now = cut(_open(_rooted(prefixes, roots), ["key"]).withColumn("nth", F.row_number().over(Window.partitionBy("key").orderBy("rep"))), "open-buckets")
         while True:
@@ -126,6 +147,12 @@ def _open(rows: DataFrame, key: list[str]) -> DataFrame:
     return rows.join(several, key)
 
 
+def _all_pairs(few: DataFrame) -> DataFrame:
+    """Pairs of different components in buckets of a bounded number of members."""
+    x, y = few.select("band", "key", F.col("rep").alias("a"), F.col("root").alias("ra")), few.select("band", "key", F.col("rep").alias("b"), F.col("root").alias("rb"))
+    return x.join(y, ["band", "key"]).where("a < b and ra <> rb").select("a", "b").distinct()
+
+
 def _more(now: DataFrame, leaders: int) -> bool:
     """True if some open bucket has members of two components beyond its first ``leaders``."""
     rest = now.where(F.col("nth") > leaders).groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"))
