@@ -24,6 +24,8 @@ from .words import Chunk, chunks
 
 #: Preceding bytes in the deepest context.
 DEPTH = 5
+#: Distinct words and codes, with their counts, that a task holds before it passes them on.
+HELD = 1 << 22
 _WORD = np.uint64(1 << 63)
 _LOG_HALF = float(np.log(0.5))
 
@@ -164,7 +166,8 @@ def _answers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _codes(chunk: Chunk, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """(context, byte) of each byte of the texts and of the end mark, and the positions where each text begins in that list."""
-    data = chunk.data.astype(np.uint64)
+    # a NUL of a text is byte 255, which UTF-8 never has: 0 is left for the end mark and what precedes a text
+    data = np.where(chunk.data == 0, np.where(chunk.outside, 0, 255), chunk.data).astype(np.uint64)
     code = data.copy()
     for k in range(1, depth + 1):
         code[k:] |= data[:-k] << np.uint64(8 * k)
@@ -174,8 +177,11 @@ def _codes(chunk: Chunk, depth: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
-    keys, at = np.unique(np.concatenate([p[0] for p in parts]), return_inverse=True)
-    return keys, np.bincount(at, np.concatenate([p[1] for p in parts]), len(keys)).astype(np.int64)
+    keys, n = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
+    order = np.argsort(keys)
+    keys = keys[order]
+    first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+    return keys[first], np.add.reduceat(n[order], first)
 
 
 def _counted(x: np.ndarray, learn: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -189,29 +195,44 @@ def _counted(x: np.ndarray, learn: np.ndarray) -> list[tuple[np.ndarray, np.ndar
 
 
 def _needs(depth: int):
-    """Distinct words and codes of a block's texts, with their counts in the training ones."""
+    """Distinct words and codes of a block's texts, with their counts in the training ones.
+
+    A task holds HELD of them at most: what does not merge below half of that goes out, and the aggregation adds it up.
+    """
+
+    def rows(block: int, parts: list) -> pa.RecordBatch:
+        keys, n = _merge(parts)
+        return pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), block, np.int32)), pa.array(keys.view(np.int64)), pa.array(n)], ["block", "code", "n"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, list] = {}
+        held: list = []
+        size, now = 0, None
         for batch in batches:
             texts = [t.encode("utf-8", "replace") for t in batch.column("text").to_pylist()]
             learn = ~batch.column("held_out").to_numpy(zero_copy_only=False)
             block = batch.column("block").to_numpy(zero_copy_only=False)
             for b in np.unique(block):
-                rows = np.flatnonzero(block == b)
-                mine, taught = held.setdefault(int(b), []), learn[rows]
-                for chunk in chunks([texts[i] for i in rows], pad=depth):
+                if b != now:
+                    if held:
+                        yield rows(now, held)
+                    held, size, now = [], 0, int(b)
+                mine = np.flatnonzero(block == b)
+                taught = learn[mine]
+                for chunk in chunks([texts[i] for i in mine], pad=depth):
                     here = taught[chunk.first : chunk.first + len(chunk.lengths)]
                     words, of = chunk.words()
-                    mine += _counted(words | _WORD, here[of])
                     codes, _ = _codes(chunk, depth)
-                    mine += _counted(codes, np.repeat(here, chunk.lengths + 1))
-                    if len(mine) > 48:
-                        mine[:] = [_merge(mine)]
-        for b, parts in held.items():
-            if parts:
-                keys, n = _merge(parts)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), b, np.int32)), pa.array(keys.view(np.int64)), pa.array(n)], ["block", "code", "n"])
+                    new = _counted(words | _WORD, here[of]) + _counted(codes, np.repeat(here, chunk.lengths + 1))
+                    held += new
+                    size += sum(len(x[0]) for x in new)
+                    if size > HELD:
+                        held = [_merge(held)]
+                        size = len(held[0][0])
+                        if size > HELD // 2:
+                            yield rows(now, held)
+                            held, size = [], 0
+        if held:
+            yield rows(now, held)
 
     return run
 
@@ -293,8 +314,8 @@ def score(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col:
         texts = cut(texts, "texts")
     texts = texts.withColumn("block", F.spark_partition_id())
     asked = texts.mapInArrow(_needs(depth), "block int, code long, n long")
-    # one row for each block and code reaches the aggregation; a code's list has one small number for each block at most
-    asked = asked.repartition("code").groupBy("code").agg(F.sum("n").alias("n"), F.collect_list("block").alias("blocks"))
+    # a few rows for each block and code reach the aggregation; a code's list has one small number for each block
+    asked = asked.repartition("code").groupBy("code").agg(F.sum("n").alias("n"), F.collect_set("block").alias("blocks"))
     asked = cut(asked, "counts")
     words, grams = asked.where("code < 0"), asked.where("code >= 0")
     total = words.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("tokens"), F.count_if(F.col("n") > 0).alias("distinct")).first()

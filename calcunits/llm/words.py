@@ -10,6 +10,8 @@ import numpy as np
 #: Bytes of text handled at a time; a longer text is a chunk of its own.
 CHUNK = 2 << 20
 _BASE = 0x9E3779B97F4A7C55
+#: A prime below 2^31 and a number of its field.
+_PRIME, _ROOT = np.uint64(2147483629), 1234567891
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _BLANK = np.zeros(256, bool)
@@ -25,14 +27,22 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _power(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """The first ``n`` powers of an odd number modulo 2^64 and of its inverse."""
+def _power(n: int) -> list[np.ndarray]:
+    """The first ``n`` powers of an odd number modulo 2^64 and of its inverse, and of a number modulo a prime and of its inverse."""
     if not _powers or len(_powers[0]) < n:
         size = max(n, CHUNK + (1 << 16))
         up, down = np.full(size, _BASE, np.uint64), np.full(size, pow(_BASE, -1, 1 << 64), np.uint64)
         up[0] = down[0] = 1
-        _powers[:] = [np.cumprod(up, dtype=np.uint64), np.cumprod(down, dtype=np.uint64)]
-    return _powers[0][:n], _powers[1][:n]
+        _powers[:] = [np.cumprod(up, dtype=np.uint64), np.cumprod(down, dtype=np.uint64), _field(_ROOT, size), _field(pow(_ROOT, -1, int(_PRIME)), size)]
+    return [p[:n] for p in _powers]
+
+
+def _field(x: int, size: int) -> np.ndarray:
+    """Powers of ``x`` modulo the prime, by doubling."""
+    out = np.ones(1, np.uint64)
+    while len(out) < size:
+        out = np.concatenate([out, out * np.uint64(pow(x, len(out), int(_PRIME))) % _PRIME])
+    return out[:size]
 
 
 @dataclass
@@ -46,15 +56,24 @@ class Chunk:
     outside: np.ndarray  # the padding
 
     def words(self) -> tuple[np.ndarray, np.ndarray]:
-        """Hash of each word and the number of its text in the chunk. Words are runs of bytes that are not blanks."""
+        """Hash of each word and the number of its text in the chunk. Words are runs of bytes that are not blanks.
+
+        A polynomial modulo 2^64 alone has words of alternating patterns that collide; its value is mixed with that of one over a prime field.
+        """
         gap = _BLANK[self.data] | self.outside
         edge = np.flatnonzero(np.diff(gap.view(np.int8)))
         begin, end = edge[0::2] + 1, edge[1::2] + 1
-        up, down = _power(len(self.data))
-        total = np.zeros(len(self.data) + 1, np.uint64)
-        np.cumsum((self.data.astype(np.uint64) + np.uint64(1)) * up, out=total[1:])
-        value = (total[end] - total[begin]) * down[begin]
-        return mix(value + (end - begin).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)), np.searchsorted(self.starts, begin, side="right") - 1
+        up, down, field_up, field_down = _power(len(self.data))
+        byte = self.data.astype(np.uint64) + np.uint64(1)
+        value = _between(byte * up, begin, end) * down[begin]
+        field = _between(byte * field_up % _PRIME, begin, end) % _PRIME * field_down[begin] % _PRIME
+        return mix(value + mix(field + ((end - begin).astype(np.uint64) << np.uint64(32)))), np.searchsorted(self.starts, begin, side="right") - 1
+
+
+def _between(terms: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+    total = np.zeros(len(terms) + 1, np.uint64)
+    np.cumsum(terms, out=total[1:])
+    return total[end] - total[begin]
 
 
 def chunks(texts: list[bytes], pad: int = 1, lower: bool = True) -> Iterator[Chunk]:
