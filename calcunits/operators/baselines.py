@@ -86,11 +86,42 @@ def builtin_grouping_sets(df: DataFrame, dims: Sequence[str], sets: Sets) -> Dat
     return df.groupingSets(cols, *[F.col(d) for d in dims]).agg(F.grouping_id().cast("int").alias("gid"), F.count_distinct("member").alias("members")).select(*dims, "gid", "members")
 
 
+def hash_skew(df: DataFrame, keys: Sequence[str], parts: int) -> DataFrame:
+    """Rows of each task when they are dealt by the hash of ``keys``: (p, n)."""
+    return df.groupBy(F.pmod(F.hash(*keys), F.lit(parts)).alias("p")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def file_per_key(df: DataFrame, key: str, path: str) -> DataFrame:
+    """A folder with its own file for each key value: what units avoid when there are many. Returns (key, files) as they lie there."""
+    df.repartition(F.col(key)).write.mode("overwrite").partitionBy(key).parquet(path)
+    again = df.sparkSession.read.parquet(path).select(key, F.input_file_name().alias("file"))
+    return again.groupBy(key).agg(F.count(F.lit(1)).alias("rows"), F.count_distinct("file").alias("files"))
+
+
+def member_layout_keys(df: DataFrame, dims: Sequence[str], sets: Sets, index) -> DataFrame:
+    """Grouping keys that each task meets when units know the member only: member dimensions are spread over all tasks. (part_id, keys)."""
+    placed = df.withColumn("unit_id", index.lookup(["member"])).withColumn("part_id", index.part_of(F.col("unit_id")))
+    return expand(placed, dims, grouping_sets(dims, sets), ["part_id"]).distinct().groupBy("part_id").agg(F.count(F.lit(1)).alias("keys"))
+
+
+def bounded_partial(df: DataFrame, dims: Sequence[str], sets: Sets, aggs: dict[str, Additive], limit: int) -> DataFrame:
+    """Partial hash aggregation whose table is flushed at ``limit`` entries: the smaller the table, the more rows are merged."""
+    return cube_additive(df, dims, sets, aggs, "stream", limit)
+
+
+def daily_regeneration(days: Sequence[DataFrame], make) -> DataFrame:
+    """Units made anew from all rows on each day, as one does without deltas: ``make`` builds and stores the units of a table, the last ones count."""
+    so_far, stored = None, None
+    for day in days:
+        so_far = day if so_far is None else so_far.unionByName(day)
+        stored = make(so_far)
+    return stored
+
+
 def skew_of(df: DataFrame, keys: Sequence[str], parts: int) -> float:
     """Rows of the fullest task over the mean when rows are dealt by the hash of ``keys``."""
-    n = df.groupBy(F.pmod(F.hash(*keys), F.lit(parts)).alias("p")).agg(F.count(F.lit(1)).alias("n"))
-    row = n.agg(F.max("n").alias("m"), F.sum("n").alias("s")).first()
+    row = hash_skew(df, keys, parts).agg(F.max("n").alias("m"), F.sum("n").alias("s")).first()
     return row["m"] * parts / row["s"] if row["s"] else 0.0
 
 
-__all__ = ["Additive", "builtin_grouping_sets", "cube_additive", "cube_expand", "distinct_set", "hash_style", "materialized_join_group", "merge_style", "partial_hash", "per_set", "replicated", "skew_of"]
+__all__ = ["Additive", "bounded_partial", "daily_regeneration", "file_per_key", "hash_skew", "member_layout_keys", "builtin_grouping_sets", "cube_additive", "cube_expand", "distinct_set", "hash_style", "materialized_join_group", "merge_style", "partial_hash", "per_set", "replicated", "skew_of"]

@@ -43,6 +43,11 @@ def expand(df: DataFrame, dims: Sequence[str], sets: Sequence[Sequence[str]], ke
     return out.select(*keep, *[F.col(f"_a.{d}").alias(d) for d in dims], F.col("_a.gid").alias("gid"))
 
 
+def with_missing(df: DataFrame, dims: Sequence[str], kinds: dict[str, str]) -> DataFrame:
+    """``df`` with null in the dimensions that it lacks."""
+    return df.withColumns({d: F.lit(None).cast(kinds[d]) for d in dims if d not in df.columns}) if set(dims) - set(df.columns) else df
+
+
 @dataclass(frozen=True)
 class Additive:
     """``sum``, ``min``, ``max`` or ``count`` of a whole-number column."""
@@ -77,10 +82,7 @@ def cube_additive(df: DataFrame, dims: Sequence[str], sets: Sets, aggs: dict[str
     sets = grouping_sets(dims, sets)
     if form == "native":
         used = [d for d in dims if any(d in s for s in sets)]
-        base = df.groupBy(*used).agg(*[a.partial().alias(n) for n, a in aggs.items()])
-        for d in dims:
-            if d not in used:
-                base = base.withColumn(d, F.lit(None).cast(dict(df.dtypes)[d]))
+        base = with_missing(df.groupBy(*used).agg(*[a.partial().alias(n) for n, a in aggs.items()]), dims, dict(df.dtypes))
         fed = expand(base, dims, sets, list(aggs))
     else:
         fed = _bounded(df, dims, sets, aggs, ht_limit)
@@ -184,6 +186,9 @@ def _merged(partials: DataFrame, by: Sequence[str], pair: AggPair) -> DataFrame:
 def per_member_partials(placed: DataFrame, dims: Sequence[str], sets: Sequence[Sequence[str]], pair: AggPair, by: Sequence[str] = (), measure: Sequence[str] = ()) -> DataFrame:
     """Outer partials by (by, dims, gid): the inner aggregate is local to the units that ``placed`` holds."""
     held = [c for c in ("part_id", "unit_id", "member") if c in placed.columns]
+    if not pair.inner:  # only which members there are counts: rows that repeat all dimensions feed ancestors once
+        used = [d for d in dims if any(d in s for s in sets)]
+        placed = with_missing(placed.select(*held, *by, *used).distinct(), dims, dict(placed.dtypes))
     local = expand(placed, dims, sets, [*held, *by, *measure])
     keys = [*held, *by, *dims, "gid"]
     inner = local.groupBy(*keys).agg(*[c.alias(n) for n, c in pair.inner]) if pair.inner else local.select(*keys).distinct()

@@ -14,7 +14,7 @@ from pyspark.sql.types import DoubleType
 from .cost import by_rows
 from .cube import expand
 from .joins import interval_join
-from .units import LOCAL, PARTS, UnitSpec, build_units, build_units_like, unit_join
+from .units import LOCAL, UnitSpec, build_units, build_units_like, unit_join
 
 RANGE = ["experiment", "start", "end"]
 GROUP = ["experiment", "segment", "variant", "start", "end"]
@@ -24,6 +24,8 @@ BROADCAST_METRICS = 100_000
 
 def _exposures(assignments: DataFrame, ranges: DataFrame, multi: str, extra: Sequence[str] = ()) -> DataFrame:
     """Distinct (experiment, segment, variant, member, range): exposed on some day of the range."""
+    if multi not in ("keep", "drop", "only"):
+        raise ValueError(f"unknown treatment of several variants: {multi!r}")
     rows = interval_join(assignments, "day", ranges, "start", "end", ["experiment"]).select(*GROUP, "member", *extra).distinct()
     if multi == "keep":
         return rows
@@ -31,7 +33,7 @@ def _exposures(assignments: DataFrame, ranges: DataFrame, multi: str, extra: Seq
     return rows.withColumn("_several", several).where(F.col("_several") if multi == "only" else ~F.col("_several")).drop("_several")
 
 
-def member_totals(metrics: DataFrame, assignments: DataFrame, ranges: DataFrame, match: str = "range", multi: str = "keep", extra: Sequence[str] = (), prefix_sums: bool = False, parts: int = PARTS) -> DataFrame:
+def member_totals(metrics: DataFrame, assignments: DataFrame, ranges: DataFrame, match: str = "range", multi: str = "keep", extra: Sequence[str] = (), prefix_sums: bool = False, parts: int | None = None) -> DataFrame:
     """Total of each metric per exposed member and range: (GROUP, metric, member, total).
 
     Metrics and exposures are aligned by units on the member, so each total is local to a unit; the ranges, a few thousand, are joined first.
@@ -40,6 +42,8 @@ def member_totals(metrics: DataFrame, assignments: DataFrame, ranges: DataFrame,
     us = build_units(metrics, UnitSpec(("member",), by_rows(2000)), parts=parts)
     if match == "same_day":
         days = interval_join(assignments, "day", ranges, "start", "end", ["experiment"]).select(*GROUP, "member", *extra, "day").distinct()
+        if multi != "keep":
+            days = days.join(_exposures(assignments, ranges, multi).select(*GROUP, "member"), [*GROUP, "member"], "left_semi")
         joined = unit_join(us, build_units_like(days, us.index, ("member",)), ["member", "day"])
         return joined.groupBy(*LOCAL, "member", *GROUP, *extra, "metric").agg(F.sum("cents").alias("total"))
     exposed = build_units_like(_exposures(assignments, ranges, multi, extra), us.index, ("member",))
@@ -59,14 +63,16 @@ def _by_running_sums(us, exposed, extra: Sequence[str]) -> DataFrame:
 
     joined = unit_join(UnitSet(lists, us.index, us.keys, us.sort), exposed, ["member"])
 
-    def last(before: Column) -> Column:
-        return F.element_at(F.filter("runs", lambda r: before(r["day"])), -1)
+    # one pass over the list: the last entries before the range and inside it
+    nothing = F.struct(F.lit(0).cast("long").alias("upto"), F.lit(0).cast("long").alias("seen"))
+    start = F.struct(nothing.alias("lo"), nothing.alias("hi"))
 
-    hi, lo = last(lambda d: d <= F.col("end")), last(lambda d: d < F.col("start"))
-    joined = joined.where(F.size(F.filter("runs", lambda r: r["day"] <= F.col("end"))) > 0)
-    at_lo = F.size(F.filter("runs", lambda r: r["day"] < F.col("start"))) > 0
-    total = hi["upto"] - F.when(at_lo, F.try_element_at(F.filter("runs", lambda r: r["day"] < F.col("start")), F.lit(-1))["upto"]).otherwise(0)
-    seen = hi["seen"] - F.when(at_lo, F.try_element_at(F.filter("runs", lambda r: r["day"] < F.col("start")), F.lit(-1))["seen"]).otherwise(0)
+    def step(seen: Column, r: Column) -> Column:
+        here = F.struct(r["upto"].alias("upto"), r["seen"].alias("seen"))
+        return F.struct(F.when(r["day"] < F.col("start"), here).otherwise(seen["lo"]).alias("lo"), F.when(r["day"] <= F.col("end"), here).otherwise(seen["hi"]).alias("hi"))
+
+    joined = joined.withColumn("_ends", F.aggregate("runs", start, step))
+    total, seen = F.col("_ends.hi.upto") - F.col("_ends.lo.upto"), F.col("_ends.hi.seen") - F.col("_ends.lo.seen")
     return joined.select(*LOCAL, "member", *GROUP, *extra, "metric", total.alias("total"), seen.alias("_seen")).where("_seen > 0").drop("_seen")
 
 
@@ -104,10 +110,13 @@ def two_sided(z: pd.Series) -> pd.Series:
     return z.map(lambda v: None if v is None or v != v else erfc(abs(v) / sqrt(2)))
 
 
-def experiment_lift(metrics: DataFrame, assignments: DataFrame, ranges: DataFrame, control: str = "control") -> DataFrame:
-    """(experiment, segment, metric, start, end, variant, mean_c, mean_v, lift, z, p) of each variant against ``control``."""
+def experiment_lift(metrics: DataFrame, assignments: DataFrame, ranges: DataFrame, control: str = "control", match: str = "range", multi: str = "keep") -> DataFrame:
+    """(experiment, segment, metric, start, end, variant, mean_c, mean_v, lift, z, p) of each variant against ``control``.
+
+    ``multi``: members exposed to several variants in a range count in each (``keep``), in none (``drop``), or are all that counts (``only``).
+    """
     by = [*GROUP, "metric"]
-    m = _moments(member_totals(metrics, assignments, ranges), by)
+    m = _moments(member_totals(metrics, assignments, ranges, match, multi), by)
     sample = F.when(F.col("n") > 1, (F.col("_q") - F.col("total").cast("double") * F.col("total") / F.col("n")) / (F.col("n") - 1))
     m = m.withColumn("se2", sample / F.col("n")).withColumn("m", F.col("total").cast("double") / F.col("n"))
     key = ["experiment", "segment", "start", "end", "metric"]

@@ -3,31 +3,33 @@
 from __future__ import annotations
 
 import bisect
+import heapq
 import uuid
 from collections.abc import Sequence
 from dataclasses import dataclass, field
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .cost import CostFn
 
-#: Up to so many units a lookup is an expression of comparisons; beyond it a binary search in an Arrow function.
+#: Up to so many units a lookup is an expression of comparisons; beyond it a binary search over Arrow batches.
 TREE_UNITS = 128
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    """A new path in the folder that driver and executors share."""
-    import tempfile
-
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        base = "file://" + tempfile.mkdtemp(prefix="calcunits-")
-        spark.conf.set("spark.checkpoint.dir", base)
+    """A new path in the folder that driver and executors share: ``spark.checkpoint.dir``, or one of the warehouse where that is unset."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_calcunits"
     return f"{base.rstrip('/')}/units/{name}-{uuid.uuid4().hex}"
 
 
+def default_parts(spark: SparkSession) -> int:
+    """Tasks that units are dealt to: as many as the session shuffles to."""
+    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
 def freeze(df: DataFrame, name: str) -> DataFrame:
     """Writes and rereads: what follows sees the same rows whatever is recomputed."""
     path = scratch(df.sparkSession, name)
@@ -47,8 +49,45 @@ class Entry:
 
 
 def _sortable(key: tuple) -> tuple:
-    """Nulls first."""
-    return tuple((v is not None, v) if v is not None else (False,) for v in key)
+    """Nulls first, NaN last."""
+    return tuple((False,) if v is None else (True, v != v, float("inf") if v != v else v) for v in key)
+
+
+def _levels(column: pa.Array) -> list[np.ndarray]:
+    """What orders a column of keys, most important first: whether there is a value, whether it is NaN, the value in its own width."""
+    there = column.is_valid().to_numpy(zero_copy_only=False)
+    kind = column.type
+    if pa.types.is_floating(kind):
+        value = column.fill_null(0.0).to_numpy(zero_copy_only=False).astype(np.float64)
+        odd = np.isnan(value)
+        return [there, odd, np.where(odd, np.inf, value)]
+    if pa.types.is_integer(kind):
+        return [there, column.fill_null(0).to_numpy(zero_copy_only=False)]
+    if pa.types.is_boolean(kind):
+        return [there, column.fill_null(False).to_numpy(zero_copy_only=False)]
+    if pa.types.is_date32(kind):
+        return [there, column.cast(pa.int32()).fill_null(0).to_numpy(zero_copy_only=False)]
+    if pa.types.is_timestamp(kind):
+        return [there, column.cast(pa.int64()).fill_null(0).to_numpy(zero_copy_only=False)]
+    values = np.empty(len(column), object)
+    values[:] = column.to_pylist()
+    values[~there] = b"" if pa.types.is_binary(kind) else "" if pa.types.is_string(kind) or pa.types.is_large_string(kind) else 0
+    return [there, values]
+
+
+def _first_at_least(bounds: list[np.ndarray], keys: list[np.ndarray]) -> np.ndarray:
+    """Binary search of all keys at once: the number of the first bound that is not below the key, the last one if all are."""
+    last = len(bounds[0]) - 1
+    lo, hi = np.zeros(len(keys[0]), np.int64), np.full(len(keys[0]), last)
+    for _ in range(last.bit_length()):
+        mid = (lo + hi) // 2
+        below, equal = np.zeros(len(lo), bool), np.ones(len(lo), bool)  # the bound is below the key; equal so far
+        for bound, key in zip(bounds, keys, strict=True):
+            at = bound[mid]
+            below |= equal & (at < key).astype(bool)
+            equal &= (at == key).astype(bool)
+        lo, hi = np.where(below, np.minimum(mid + 1, hi), lo), np.where(below, hi, mid)
+    return lo
 
 
 @dataclass
@@ -74,12 +113,12 @@ class UnitIndex:
             return F.lit(None).cast("bigint")
         if (len(self.entries) <= TREE_UNITS) if tree is None else tree:
             return self._tree(cols, 0, len(self.entries) - 1)
-        bounds, ids = self.bounds, [e.unit_id for e in self.entries]
+        his, ids = [e.hi for e in self.entries], np.array([e.unit_id for e in self.entries], np.int64)
 
-        @F.pandas_udf("bigint")
-        def find(*values: pd.Series) -> pd.Series:
-            rows = zip(*[v.astype(object).where(v.notna(), None) for v in values], strict=True)
-            return pd.Series([ids[min(bisect.bisect_left(bounds, _sortable(r)), len(ids) - 1)] for r in rows], dtype="int64")
+        @F.arrow_udf("bigint")
+        def find(*values: pa.Array) -> pa.Array:
+            bounds = [level for i, v in enumerate(values) for level in _levels(pa.array([h[i] for h in his], v.type))]
+            return pa.array(ids[_first_at_least(bounds, [level for v in values for level in _levels(v)])])
 
         return find(*cols)
 
@@ -187,9 +226,10 @@ def make_index(packed: DataFrame, keys: Sequence[str], parts: int) -> UnitIndex:
         .collect()
     )
     rows.sort(key=lambda r: _sortable(tuple(r["hi"])))
-    load = [0] * parts
+    load = [(0, p) for p in range(parts)]
     where: dict[int, int] = {}
     for i in sorted(range(len(rows)), key=lambda i: -rows[i]["cost"]):  # heaviest first to the lightest task
-        p = min(range(parts), key=load.__getitem__)
-        where[i], load[p] = p, load[p] + rows[i]["cost"]
+        cost, p = load[0]
+        where[i] = p
+        heapq.heapreplace(load, (cost + rows[i]["cost"], p))
     return UnitIndex(tuple(keys), [Entry(i, tuple(r["lo"]), tuple(r["hi"]), r["rows"], r["cost"], r["most"], where[i]) for i, r in enumerate(rows)], parts)

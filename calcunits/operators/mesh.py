@@ -8,6 +8,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from .runs import runs
 from .units import UnitSet, unit_join
@@ -74,7 +75,7 @@ def _factorized(a: UnitSet, b: UnitSet, left: DataFrame, right: DataFrame, on, p
 
 
 class _Block:
-    """A run reduced to its distinct join keys: rows, sums, least and greatest of each value."""
+    """A run reduced to its distinct join keys: rows; and of each value how many are there, sums, least and greatest. Nulls count in none of them."""
 
     def __init__(self, rows: pa.Table, on: Sequence[str], values: Sequence[str]):
         keys = list(zip(*[rows.column(k).to_pylist() for k in on], strict=True))
@@ -82,14 +83,17 @@ class _Block:
         inverse = np.array([at.setdefault(k, len(at)) for k in keys], dtype=np.int64)
         self.at = {k: i for k, i in at.items() if None not in k}
         self.n = np.bincount(inverse, minlength=len(at))
-        self.sum, self.min, self.max = {}, {}, {}
+        self.count, self.sum, self.min, self.max = {}, {}, {}, {}
         for v in values:
-            x = rows.column(v).to_numpy(zero_copy_only=False).astype(np.int64)
+            column = rows.column(v)
+            there = column.is_valid().to_numpy().astype(bool)
+            x, where = column.drop_null().to_numpy().astype(np.int64), inverse[there]
+            self.count[v] = np.bincount(where, minlength=len(at))
             self.sum[v] = np.zeros(len(at), np.int64)
-            np.add.at(self.sum[v], inverse, x)
+            np.add.at(self.sum[v], where, x)
             self.min[v], self.max[v] = np.full(len(at), np.iinfo(np.int64).max), np.full(len(at), np.iinfo(np.int64).min)
-            np.minimum.at(self.min[v], inverse, x)
-            np.maximum.at(self.max[v], inverse, x)
+            np.minimum.at(self.min[v], where, x)
+            np.maximum.at(self.max[v], where, x)
 
 
 def _stream(a: UnitSet, left: DataFrame, right: DataFrame, on, prefix_a, prefix_b, aggs: Aggs, max_chunk_rows: int | None) -> DataFrame:
@@ -131,8 +135,10 @@ def _stream(a: UnitSet, left: DataFrame, right: DataFrame, on, prefix_a, prefix_
                         result.append(int((first.n[i] * block.n[j]).sum()))
                         continue
                     own, at, times = (first, i, block.n[j]) if s == "a" else (block, j, first.n[i])
-                    x = getattr(own, f)[f"_{s}_{c}"][at]
-                    result.append(int({"sum": lambda: (x * times).sum(), "min": x.min, "max": x.max}[f]()))  # noqa: B023
+                    name = f"_{s}_{c}"
+                    some = own.count[name][at] > 0
+                    x = getattr(own, f)[name][at][some]
+                    result.append(int({"sum": lambda: (x * times[some]).sum(), "min": x.min, "max": x.max}[f]()) if len(x) else None)  # noqa: B023
                 out.append((*g1, *mine, *result))
             if len(out) > 10_000:
                 yield _rows(out, both_types, names)
@@ -140,14 +146,11 @@ def _stream(a: UnitSet, left: DataFrame, right: DataFrame, on, prefix_a, prefix_
         if out:
             yield _rows(out, both_types, names)
 
-    both_types = [(c, kinds[c]) for c in (*prefix_a, *prefix_b)]
+    both_types = [(c, to_arrow_type(df.schema[c].dataType)) for df, own in ((left, prefix_a), (right, prefix_b)) for c in own]
     return placed.mapInArrow(work, schema).groupBy(*prefix_a, *prefix_b).agg(*_merge(aggs))
 
 
-_ARROW = {"string": pa.string(), "int": pa.int32(), "bigint": pa.int64(), "date": pa.date32(), "boolean": pa.bool_(), "double": pa.float64()}
-
-
-def _rows(out: list[tuple], keys: list[tuple[str, str]], names: list[str]) -> pa.RecordBatch:
+def _rows(out: list[tuple], keys: list[tuple[str, pa.DataType]], names: list[str]) -> pa.RecordBatch:
     columns = list(zip(*out, strict=True))
-    kinds = [_ARROW[t] for _, t in keys] + [pa.int64()] * len(names)
+    kinds = [t for _, t in keys] + [pa.int64()] * len(names)
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], [c for c, _ in keys] + names)

@@ -11,7 +11,6 @@ from pyspark.sql import functions as F
 from . import index as ix
 from .cost import CostFn, by_rows
 
-PARTS = 8
 #: Groupings by these and more stay inside the tasks that hold the units.
 LOCAL = ("part_id", "unit_id")
 
@@ -56,8 +55,12 @@ def assign(df: DataFrame, index: ix.UnitIndex, keys: Sequence[str] | None = None
     return out.withColumn("part_id", index.part_of(F.col("unit_id")))
 
 
-def build_units(df: DataFrame, spec: UnitSpec, packing: str = "prefix", parts: int = PARTS) -> UnitSet:
-    """Unit generation: costs per key, packing of key ranges, index, assignment. Rows move once, when the set is placed."""
+def build_units(df: DataFrame, spec: UnitSpec, packing: str = "prefix", parts: int | None = None) -> UnitSet:
+    """Unit generation: costs per key, packing of key ranges, index, assignment. Rows move once, when the set is placed.
+
+    ``parts``: tasks that units are dealt to; none: as many as the session shuffles to.
+    """
+    parts = parts or ix.default_parts(df.sparkSession)
     costs = ix.key_costs(df, spec.partition_keys, spec.cost)
     if packing == "prefix":
         packed = ix.pack_prefix(costs, spec.partition_keys, spec.cost.threshold, parts)
@@ -87,5 +90,5 @@ def balance(index: ix.UnitIndex) -> dict[str, float]:
     return {"units": len(index.entries), "max_cost": max(cost), "mean_cost": sum(cost) / len(cost), "max_key_cost": max((e.max_key_cost for e in index.entries), default=0)}
 
 
-def member_units(df: DataFrame, member: str = "member", rows: int = 1000, parts: int = PARTS) -> UnitSet:
+def member_units(df: DataFrame, member: str = "member", rows: int = 1000, parts: int | None = None) -> UnitSet:
     return build_units(df, UnitSpec((member,), by_rows(rows)), parts=parts)

@@ -10,8 +10,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.cost import CostFn, by_rows
-from ..operators.cube import AggPair, Sets, _merged, expand, gid_of, grouping_sets
-from ..operators.units import LOCAL, PARTS, UnitSet, UnitSpec, build_units, build_units_like, unit_join
+from ..operators.cube import AggPair, Sets, _merged, cube_per_member, expand, gid_of, grouping_sets, per_member_partials
+from ..operators.units import LOCAL, UnitSet, UnitSpec, build_units, build_units_like, unit_join
 
 
 class PlanError(ValueError):
@@ -79,7 +79,7 @@ def check_member_dims(df: DataFrame, member_dims: Sequence[str]) -> None:
         raise PlanError(f"some member has several values of {', '.join(member_dims)}: partitioning on them would split members")
 
 
-def partition_on_member_dims(fact: DataFrame, member_dims: Sequence[str], cost: CostFn | None = None, parts: int = PARTS, check: bool = True) -> UnitSet:
+def partition_on_member_dims(fact: DataFrame, member_dims: Sequence[str], cost: CostFn | None = None, parts: int | None = None, check: bool = True) -> UnitSet:
     """Units on the member dimensions of a fact table that holds them: members are disjoint between units."""
     if check:
         check_member_dims(fact, member_dims)
@@ -87,7 +87,51 @@ def partition_on_member_dims(fact: DataFrame, member_dims: Sequence[str], cost:
     return UnitSet(us.df, us.index, ("member_dims", *member_dims), us.sort)
 
 
-def join_members(members: DataFrame, fact: DataFrame, keep: Sequence[str], cost: CostFn, parts: int = PARTS) -> DataFrame:
+def run_cube(fact: DataFrame, dims: Sequence[str], sets: Sets, pair: AggPair, cards: dict[str, int], limit: int, member_dims: Sequence[str] = (), units: int = 1, strategy: str = "auto", measure: Sequence[str] = ()) -> DataFrame:
+    """Per-member grouping sets of ``fact`` (member, dims, measure) by the strategy that is named, or by the one that :func:`choose` takes.
+
+    ``native``: units on the member. ``prefix``: units on the member, each common dimension is a key of the partial aggregation. ``member``: units on the
+    member dimensions. ``staged``: those, in two stages. All give the same rows; they differ in how many keys a task holds.
+    """
+    sets = grouping_sets(dims, sets)
+    if strategy == "auto":
+        strategy = choose(sets, cards, limit, member_dims, units)
+    if strategy in ("native", "prefix"):
+        us = build_units(fact.select("member", *dims, *measure), UnitSpec(("member",), by_rows(2000)))
+        if strategy == "native":
+            return cube_per_member(us, dims, sets, pair, measure)
+        return promoted_cube(us, dims, sets, pair, measure)
+    if strategy not in ("member", "staged"):
+        raise PlanError(f"unknown strategy {strategy!r}")
+    us = partition_on_member_dims(fact.select("member", *dims, *measure), member_dims)
+    if strategy == "member":
+        return cube_per_member(us, dims, sets, pair, measure)
+    return staged_cube(us, member_dims, [d for d in dims if d not in member_dims], sets, pair, measure)
+
+
+def promoted_cube(us: UnitSet, dims: Sequence[str], sets: Sets, pair: AggPair, measure: Sequence[str] = ()) -> DataFrame:
+    """Grouping sets that share dimensions: a unit's rows are sorted by the shared ones, and each run of them is a cube of the rest.
+
+    The shared dimensions are the leading keys of every aggregate, over rows that are sorted by them: Spark's sort-based aggregate then holds one
+    group at a time, and the table of a run is keyed on the rest alone. One Exchange places the units, one merges.
+    """
+    sets = grouping_sets(dims, sets)
+    common = promote_common(sets)
+    if not common:
+        raise PlanError("the grouping sets share no dimension")
+    rest = [d for d in dims if d not in common]
+    inner_sets = [tuple(d for d in s if d not in common) for s in sets]
+    placed = us.df.repartitionById(us.index.parts, F.col("part_id")).sortWithinPartitions("unit_id", *common)
+    partial = per_member_partials(placed, rest, inner_sets, pair, common, measure)
+    # the mask of the rest gets the places of the shared dimensions, which no set aggregates away
+    names = [n for n, _ in pair.merge]
+    gid = F.lit(None).cast("int")
+    for s, short in zip(sets, inner_sets, strict=True):
+        gid = F.when(F.col("gid") == gid_of(rest, short), F.lit(gid_of(dims, s))).otherwise(gid)
+    return _merged(partial.select(*dims, gid.alias("gid"), *names), [*dims, "gid"], pair)
+
+
+def join_members(members: DataFrame, fact: DataFrame, keep: Sequence[str], cost: CostFn, parts: int | None = None) -> DataFrame:
     """Fact rows with the dimensions ``keep`` of their members, through aligned units of both tables."""
     a = build_units(members.select("member", *keep), UnitSpec(("member",), cost), parts=parts)
     b = build_units_like(fact, a.index, ("member",))
@@ -124,6 +168,8 @@ def staged_cube(us: UnitSet, mdims: Sequence[str], cdims: Sequence[str], sets: S
 def _context_stage(renamed: DataFrame, mdims: Sequence[str], cdims: Sequence[str], subsets: list[tuple], pair: AggPair, measure: Sequence[str]) -> DataFrame:
     """Grouped by unit throughout: nothing is shuffled."""
     by = [f"_m_{d}" for d in mdims]
+    if not pair.inner:
+        renamed = renamed.select(*LOCAL, "member", *by, *cdims).distinct()
     local = expand(renamed, cdims, subsets, [*LOCAL, "member", *by, *measure])
     keys = [*LOCAL, "member", *by, *cdims, "gid"]
     inner = local.groupBy(*keys).agg(*[c.alias(n) for n, c in pair.inner]) if pair.inner else local.select(*keys).distinct()

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..operators import index as ix
 from ..operators.runs import runs
-from ..operators.units import PARTS, UnitSpec, assign, build_units
+from ..operators.units import UnitSpec, assign, build_units
 
 
 @dataclass
@@ -20,7 +20,8 @@ class IndexCatalog:
     spark: SparkSession
     path: str
 
-    def get_or_build(self, name: str, df: DataFrame, spec: UnitSpec, parts: int = PARTS) -> ix.UnitIndex:
+    def get_or_build(self, name: str, df: DataFrame, spec: UnitSpec, parts: int | None = None) -> ix.UnitIndex:
+        parts = parts or ix.default_parts(self.spark)
         where = f"{self.path}/{name}-{'-'.join(spec.partition_keys)}"
         try:
             return ix.UnitIndex.load(self.spark, where, parts)

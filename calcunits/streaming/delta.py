@@ -9,9 +9,15 @@ from pyspark.sql.streaming import DataStreamWriter
 from ..sources.storage import Stored
 
 
-def append_stream(stream: DataFrame, store: Stored, checkpoint: str) -> DataStreamWriter:
-    """The batch id names the delta, so a batch that is run again replaces itself."""
-    return stream.writeStream.foreachBatch(lambda df, batch: store.append_delta(df, f"batch-{batch}")).option("checkpointLocation", checkpoint)
+def append_stream(stream: DataFrame, store: Stored, checkpoint: str, name: str) -> DataStreamWriter:
+    """Each micro-batch becomes a delta that is called by the stream and the batch, so a batch that is run again replaces itself.
+
+    ``name`` is the stream's own in the store: streams of other names never touch its deltas. A stream that begins anew with an empty
+    checkpoint numbers its batches from 0 again; under the same name it replaces what it wrote, under a new one it adds to it.
+    """
+    if not name or not name.replace("-", "").replace("_", "").isalnum():
+        raise ValueError(f"a stream's name has letters, digits, - and _ only: {name!r}")
+    return stream.writeStream.foreachBatch(lambda df, batch: store.append_delta(df, f"{name}-batch-{batch}")).option("checkpointLocation", checkpoint)
 
 
 def windowed_counts(events: DataFrame, time: str, key: str, window: str, slide: str | None = None, late: str | None = None) -> DataFrame:

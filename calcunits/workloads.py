@@ -8,7 +8,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import support
+from . import measures, support
 from .operators import baselines as B
 from .operators import cost as C
 from .operators import cube as K
@@ -20,7 +20,7 @@ from .plans import planner as P
 from .plans.jobs import JobGraph
 from .sources import tables as T
 from .sources.catalog import IndexCatalog, indexed_shuffle_join
-from .sources.storage import write_units
+from .sources.storage import stored_join, write_bucketed, write_units
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -214,6 +214,30 @@ def _mesh_rows(s, d, some="true"):
     return M.mesh_join(a, b, ["member"], ["returnflag"], ["etype"]).groupBy("returnflag", "etype", "member", "a_cents", "b_cents").agg(F.count(F.lit(1)).alias("copies"))
 
 
+def _stored_mesh(s, d):
+    """Both sides as stored units of one index."""
+    a, b = _mesh_units(s, d)
+    return write_bucketed(a, IX.scratch(s, "mesh-a")), write_bucketed(b, IX.scratch(s, "mesh-b"))
+
+
+@query(_W1)
+def mesh_load(s, d):
+    """The mesh join over stored units: each task loads its units of both sides, only the result is shuffled."""
+    a, b = _stored_mesh(s, d)
+    a.spark, left = s, a.placed().withColumnRenamed("cents", "a_cents")
+    joined = left.alias("l").join(b.placed().alias("r"), [F.col("l.part_id") == F.col("r.part_id"), F.col("l.unit_id") == F.col("r.unit_id"), F.col("l.member") == F.col("r.member")])
+    value = {"n": F.count(F.lit(1)), "cents": F.sum("cents"), "spent": F.sum("a_cents"), "least": F.min("cents"), "most": F.max("a_cents")}
+    return joined.groupBy("returnflag", "etype").agg(*[v.alias(n) for n, v in value.items()])
+
+
+@query(f"WITH {_VIEWS} SELECT o_custkey AS member, o_orderkey, etype, count(*) AS n FROM orders JOIN views ON o_custkey = member GROUP BY ALL")
+def stored_units_join(s, d):
+    a = U.build_units(_orders(s, d).select(F.col("o_custkey").alias("member"), "o_orderkey"), U.UnitSpec(("member",), C.by_rows(500)))
+    b = U.build_units_like(T.views(s, d).select("member", "etype"), a.index, ["member"])
+    joined = stored_join(write_bucketed(a, IX.scratch(s, "join-a")), write_bucketed(b, IX.scratch(s, "join-b")), ["member"])
+    return joined.groupBy("member", "o_orderkey", "etype").agg(F.count(F.lit(1)).alias("n"))
+
+
 _W3 = [("segment", "region"), ("segment", "etype"), ("etype", "k10")]
 _W3DIMS = ["segment", "region", "etype", "k10"]
 
@@ -247,8 +271,13 @@ _ADD = {"n": K.Additive("count"), "cents": K.Additive("sum", "cents"), "least":
 _ADD_SQL = "count(*) AS n, CAST(sum(cents) AS BIGINT) AS cents, min(cents) AS least, max(cents) AS most"
 
 
+def _stored_star(s, d, *cols):
+    """The joined fact, evaluated once: key costs, checks and the cube read the stored rows."""
+    return IX.freeze(T.star(s, d).select("member", *cols), "star")
+
+
 def _star_units(s, d, dims, rows=2000):
-    return U.member_units(T.star(s, d).select("member", *dims, "cents"), rows=rows)
+    return U.member_units(_stored_star(s, d, *dims, "cents"), rows=rows)
 
 
 also("cube_additive_native", lambda s, d: K.cube_additive(T.star(s, d), _W5DIMS, None, _ADD), f"WITH {_STAR} " + _gs_sql("star", _W5DIMS, _ALL4, _ADD_SQL))
@@ -317,8 +346,21 @@ def strategy_prefix(s, d):
 
 
 def _member_dim_units(s, d, mdims=("segment", "region"), rest=("priority", "returnflag")):
-    joined = P.join_members(T.members(s, d), T.star(s, d).select("member", *rest, "cents"), mdims, C.by_rows(300))
-    return P.partition_on_member_dims(joined, mdims, C.by_rows(5000))
+    return P.partition_on_member_dims(_stored_star(s, d, *mdims, *rest, "cents"), mdims, C.by_rows(5000))
+
+
+@query(_TAB1)
+def strategy_join_members(s, d):
+    """The member dimensions come by an aligned join of members and facts, then units are made on them."""
+    joined = P.join_members(T.members(s, d), T.star(s, d).select("member", "priority", "returnflag"), ["segment", "region"], C.by_rows(300))
+    return K.cube_per_member(P.partition_on_member_dims(joined, ["segment", "region"], C.by_rows(5000)), _W5DIMS, _W5, K.count_distinct())
+
+
+_CARDS = {"segment": 5, "region": 5, "priority": 5, "returnflag": 3}
+for _s in ("auto", "prefix", "member", "staged"):
+    also(f"strategy_run_{_s}", lambda s, d, k=_s: P.run_cube(_stored_star(s, d, *_W5DIMS), _W5DIMS, _W5, K.count_distinct(), _CARDS, 60, ["segment", "region"], 4, k), _TAB1)
+also("strategy_prefix_variance", lambda s, d: P.run_cube(_stored_star(s, d, "segment", "returnflag", "cents"), ["segment", "returnflag"], [("segment",), ("segment", "returnflag")], K.moments_of_member_sum("cents"), {"segment": 5, "returnflag": 3}, 1, (), 1, "prefix", ["cents"]),
+     _PM.replace("CUBE (segment, returnflag)", "GROUPING SETS ((member, segment), (member, segment, returnflag))").replace("GROUP BY member, GROUPING", "GROUP BY GROUPING") + _VAR)
 
 
 also("strategy_member_dims", lambda s, d: K.cube_per_member(_member_dim_units(s, d), _W5DIMS, _W5, K.count_distinct()), _TAB1)
@@ -388,7 +430,7 @@ def cube_distinct(s: SparkSession, d: str, n: int) -> DataFrame:
     return P.staged_cube(us, ["segment", "region"], dims[2:], None, K.count_distinct()) if n > 2 else K.cube_per_member(us, dims, None, K.count_distinct())
 
 
-for _n in (2, 4, 6):
+for _n in (2, 4, 6, 8, 10):
     also(f"w11_cube_d{_n}", lambda s, d, n=_n: cube_distinct(s, d, n), f"WITH {_STAR} " + _gs_sql("star", _W11[:_n], [c for k in range(_n + 1) for c in combinations(_W11[:_n], k)], _MEMBERS_N))
 
 
@@ -418,6 +460,23 @@ also(
     "FROM m v JOIN m c ON v.experiment = c.experiment AND v.segment = c.segment AND v.\"start\" = c.\"start\" AND v.\"end\" = c.\"end\" AND v.metric = c.metric AND c.variant = 'control' WHERE v.variant <> 'control'",
 )
 also("ab_significance", lambda s, d: E.experiment_lift(*_abc(s, d)), None)
+_MULTI = _AB.replace("CASE WHEN (member + k % 4) % 2 = 0 THEN", "CASE WHEN (k // 4) % 8 = 0 THEN")
+_LIFT = (
+    'm AS (SELECT experiment, segment, variant, "start", "end", metric, count(*) AS n, CAST(sum(total) AS DOUBLE) AS s, CAST(sum(total) AS DOUBLE) / count(*) AS m, '
+    'CASE WHEN count(*) > 1 THEN (CAST(sum(CAST(total AS DECIMAL(38,0)) * total) AS DOUBLE) - CAST(sum(total) AS DOUBLE) * CAST(sum(total) AS DOUBLE) / count(*)) / (count(*) - 1) / count(*) END AS e FROM t GROUP BY ALL) '
+    'SELECT v.experiment, v.segment, v."start", v."end", v.metric, v.variant, round(c.m, 6) AS mean_c, round(v.m, 6) AS mean_v, CASE WHEN c.m <> 0 THEN round((v.m - c.m) / c.m, 6) END AS lift, '
+    "CASE WHEN v.e + c.e > 0 THEN round((v.m - c.m) / sqrt(v.e + c.e), 6) END AS z "
+    "FROM m v JOIN m c ON v.experiment = c.experiment AND v.segment = c.segment AND v.\"start\" = c.\"start\" AND v.\"end\" = c.\"end\" AND v.metric = c.metric AND c.variant = 'control' WHERE v.variant <> 'control'"
+)
+also("ab_z", lambda s, d: E.experiment_lift(*_abc(s, d)).drop("p"), f"WITH {_AB}, {_LIFT}")
+for _m, _keep in (("keep", "TRUE"), ("drop", "k = 1"), ("only", "k > 1")):
+    also(
+        f"ab_multi_{_m}",
+        lambda s, d, m=_m: E.experiment_stats(T.metric_day(s, d), T.assignment(s, d, multi=True), T.ranges(s), multi=m),
+        f'WITH {_MULTI}, w AS (SELECT *, count(*) OVER (PARTITION BY experiment, "start", "end", member) AS k FROM x), '
+        f'y AS (SELECT experiment, segment, variant, "start", "end", metric, member, CAST(sum(cents) AS BIGINT) AS total FROM w JOIN a USING (member) WHERE {_keep} AND day BETWEEN "start" AND "end" GROUP BY ALL) '
+        f'SELECT experiment, segment, variant, "start", "end", metric, {_MOMENTS} FROM y GROUP BY ALL',
+    )
 _DRILL = ["segment", "nation", "region", "band", "negative"]
 for _k in (1, 2, 3):
     _sets = list(combinations(_DRILL, _k))
@@ -469,6 +528,45 @@ also("base_builtin_gs", lambda s, d: B.builtin_grouping_sets(T.star(s, d), _W5DI
 also("base_single_stage", QUERIES["cube_pm_count_distinct"], _CUBE4)
 also("base_distinct_set", lambda s, d: B.distinct_set(T.views(s, d), ["etype"], "member"), SQL["gb_sorted_distinct"])
 
+also("base_bounded_hash", lambda s, d: B.bounded_partial(T.star(s, d), _W5DIMS, _W5, _ADD, 50), SQL["cube_additive_sets"])
+
+
+@query("SELECT o_orderpriority, count(*) AS rows FROM orders GROUP BY 1")
+def base_file_per_key(s, d):
+    """A folder for each key value; the number of files is what units save."""
+    return B.file_per_key(_orders(s, d).select("o_orderkey", "o_orderpriority"), "o_orderpriority", IX.scratch(s, "per-key")).drop("files")
+
+
+@query(f"WITH {_VIEWS} SELECT member, etype, count(*) AS n FROM views GROUP BY ALL")
+def base_daily_regeneration(s, d):
+    """All units made anew on the second day, against the delta of ``incr_delta``."""
+    v = T.views(s, d).select("member", "etype", "day")
+    days = [v.where("day < date'2024-01-30'"), v.where("day >= date'2024-01-30'")]
+    stored = B.daily_regeneration(days, lambda rows: write_units(U.member_units(rows, rows=500), IX.scratch(s, "anew")))
+    return stored.rows().groupBy("member", "etype").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT TRUE AS at_least_all")
+def base_member_layout(s, d):
+    """Grouping keys that tasks meet when units know only members: at least as many as there are keys."""
+    star = _stored_star(s, d, *_W5DIMS)
+    index = U.member_units(star).index
+    met = B.member_layout_keys(star, _W5DIMS, _W5, index).agg(F.sum("keys").alias("met"))
+    every = K.expand(star, _W5DIMS, K.grouping_sets(_W5DIMS, _W5), []).distinct().agg(F.count(F.lit(1)).alias("every"))
+    return met.crossJoin(every).select((F.col("met") >= F.col("every")).alias("at_least_all"))
+
+
+_LEVELS = [[", ".join(("etype", *c)) for c in combinations(["segment", "nation", "band"], k)] for k in range(4)]
+
+
+@query(f"WITH {_VIEWS}, {_MEMBERS}, j AS (SELECT etype, segment, nation, band FROM views JOIN members USING (member)) " + " UNION ALL ".join(
+    f"SELECT {k} AS level, CAST(sum(c) AS BIGINT) AS keys FROM ({' UNION ALL '.join(f'SELECT count(*) AS c FROM (SELECT DISTINCT {cols} FROM j)' for cols in level)})" for k, level in enumerate(_LEVELS)
+))
+def drill_growth(s, d):
+    """How grouping keys grow with the levels of drill-down."""
+    return measures.table_growth(T.members(s, d).select("member", "segment", "nation", "band"), T.views(s, d).select("member", "etype"), ["segment", "nation", "band"], ["etype"], 3)
+
+
 # --- other carriers ------------------------------------------------------------------------------------------------
 
 also(
@@ -487,5 +585,12 @@ also(
     "SELECT vec_id, label, CAST(len(embedding) AS BIGINT) AS n, round(CAST(embedding[1] AS DOUBLE), 4) AS first FROM embeddings",
 )
 
+for _t, _id, _text in (("pages", "page_id", "html"), ("benchmark", "item_id", "text")):
+    also(
+        f"w15_{_t}",
+        lambda s, d, t=_t, i=_id, x=_text: write_units(U.build_units(T.table(s, d, t).select(i, x), U.UnitSpec((i,), C.by_bytes(50_000))), IX.scratch(s, t)).rows().select(i, F.sha2(x, 256).alias("sha")),
+        f"SELECT {_id}, sha256({_text}) AS sha FROM {_t}",
+    )
+
 QUERIES |= support.QUERIES
 SQL |= support.SQL

@@ -41,6 +41,25 @@ def test_against_sql(spark, duck, name):
     assert a == sorted((tuple(_plain(r[i]) for i in at) for r in want.fetchall()), key=repr)
 
 
+NEW = ["mesh_load", "stored_units_join", "strategy_run_auto", "strategy_run_prefix", "strategy_run_staged", "strategy_prefix_variance", "strategy_join_members", "w11_cube_d8", "ab_z", "ab_multi_keep", "ab_multi_drop", "ab_multi_only",
+       "base_bounded_hash", "base_file_per_key", "base_daily_regeneration", "base_member_layout", "drill_growth", "w15_pages", "w15_benchmark"]
+
+
+@pytest.mark.parametrize("name", NEW)
+def test_later_queries_against_sql(spark, duck, name):
+    test_against_sql(spark, duck, name)
+
+
+def test_stored_units_join_without_a_shuffle(spark):
+    """Only the merge of the result moves rows."""
+    assert measures.exchanges(workloads.mesh_load(spark, SF)) == 1
+
+
+def test_counters_of_a_run(spark):
+    took = measures.measured(spark, lambda: spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count().collect())
+    assert took.jobs >= 1 and took.tasks >= 1 and took.shuffle_records > 0 and took.shuffle_bytes > 0 and took.task_seconds >= 0
+
+
 @pytest.mark.parametrize("name", ["mesh_join_rows_whole", "join_full_whole"])
 def test_whole_tables_against_sql(spark, duck, name):
     test_against_sql(spark, duck, name)
@@ -87,6 +106,9 @@ def test_stream_of_deltas_is_idempotent(spark, tmp_path):
     late.write.parquet(f"file://{tmp_path}/in")
     stream = spark.readStream.schema(late.schema).parquet(f"file://{tmp_path}/in")
     for k in range(2):  # the second start has another checkpoint: the same batch is written again
-        q = append_stream(stream, store, f"file://{tmp_path}/check{k}").trigger(availableNow=True).start()
+        q = append_stream(stream, store, f"file://{tmp_path}/check{k}", "late").trigger(availableNow=True).start()
         q.awaitTermination()
     assert store.rows().count() == v.count()
+    q = append_stream(stream, store, f"file://{tmp_path}/check9", "other").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert store.rows().count() == v.count() + late.count()

@@ -42,6 +42,23 @@ def test_index_is_total(fact, spark):
     assert a == sorted(((k[0], index.unit_of(k)) for k in [(r[0],) for r in keys.collect()]), key=repr)
 
 
+def test_lookup_of_wide_keys(spark):
+    """Keys around 2^60 beside a null: a lookup that passes through doubles would round them. More units than the tree of comparisons serves."""
+    keys = spark.createDataFrame([(None,), *[(2**60 + 3 * i,) for i in range(300)]], "k bigint")
+    index = U.build_units(keys, U.UnitSpec(("k",), C.by_rows(1))).index
+    assert len(index.entries) == 301
+    probe = spark.createDataFrame([(None,), (-5,), (2**62,), *[(2**60 + i,) for i in range(-1, 901)]], "k bigint")
+    got = _rows(probe.withColumn("u", index.lookup(["k"])))
+    assert got == sorted(((r[0], index.unit_of((r[0],))) for r in probe.collect()), key=repr)
+
+
+@pytest.mark.parametrize("kind, values", [("date", "date_add(date'2024-01-01', cast(id as int))"), ("string", "concat('k', id)"), ("double", "if(id = 3, double('nan'), id / 7)"), ("decimal(12,2)", "cast(id as decimal(12,2))"), ("timestamp", "timestamp_seconds(id)"), ("boolean", "id % 2 = 0")])
+def test_lookup_of_other_types(spark, kind, values):
+    df = spark.range(40).selectExpr(f"if(id = 7, null, cast({values} as {kind})) as k", "id % 3 as j")
+    index = U.build_units(df, U.UnitSpec(("k", "j"), C.by_rows(3))).index
+    assert df.withColumn("a", index.lookup(tree=False)).withColumn("b", index.lookup(tree=True)).where("a <> b or a is null").count() == 0
+
+
 def test_two_column_keys_and_nulls(spark):
     df = spark.createDataFrame([(a, b) for a in (None, "x", "y") for b in (None, 1, 2) for _ in range(3)], "a string, b int")
     us = U.build_units(df, U.UnitSpec(("a", "b"), C.by_rows(5)))
@@ -78,6 +95,14 @@ def test_mesh_forms_agree(spark, fact):
         assert _rows(M.mesh_aggregate(a, b, ["member"], ["g"], ["h"], aggs, form, chunk)) == want
 
 
+def test_mesh_stream_skips_nulls(spark):
+    a = U.build_units(spark.createDataFrame([(1, "x", 5), (1, "x", None), (2, "y", None)], "member bigint, g string, v bigint"), U.UnitSpec(("member",), C.by_rows(2)))
+    b = U.build_units_like(spark.createDataFrame([(1, 1.5), (1, 1.5), (2, 2.5)], "member bigint, h double").selectExpr("member", "cast(h as decimal(5,1)) as h"), a.index, ["member"])
+    aggs = {"n": ("count", None, None), "s": ("sum", "a", "v"), "lo": ("min", "a", "v"), "hi": ("max", "a", "v")}
+    forms = [_rows(M.mesh_aggregate(a, b, ["member"], ["g"], ["h"], aggs, f)) for f in ("native", "factorized", "stream")]
+    assert forms[0] == forms[1] == forms[2] and [r[2:] for r in forms[0]] == [(4, 10, 5, 5), (1, None, None, None)]
+
+
 @pytest.mark.parametrize("limit", [1, 7, 10**6])
 def test_cube_forms_agree(fact, limit):
     aggs = {"n": K.Additive("count"), "s": K.Additive("sum", "cents"), "lo": K.Additive("min", "cents")}
