@@ -1,34 +1,31 @@
 """Exact deduplication by skew-safe combining, with DataFrame functions only.
 
-Rows are combined inside each map task first (partial aggregation), digest groups are merged under a salt, and the
-winners of the salts are combined globally. Every combining step groups by the digest *and* the whole normalised text.
+Every group of equal texts takes the same three steps. Rows are combined inside each map task (partial aggregation); what is left of a digest
+is merged under a salt that the map tasks share, so that no task gets more than a part of a group; the winners of the salts are combined
+globally. Every step groups by the digest *and* the whole normalised text.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import BLANKS, table
 
-#: A digest with more rows than this is salted; at most HOT_DIGESTS of them are, so that their list has a fixed size.
-#: The rest have at most max(SALT_ROWS, rows / HOT_DIGESTS) rows each.
-SALT_ROWS, HOT_DIGESTS = 10_000, 10_000
+#: Map tasks are dealt to so many salts: a salted group gets one row of each of its map tasks, the global step one row of each salt.
+SALTS = 64
+#: Rows that a repeated id stands for are made so many at a time.
+CHUNK = 10_000
 
 
 def normalised(text: Column) -> Column:
     return F.regexp_replace(F.coalesce(text, F.lit("")), BLANKS, " ")
 
 
-def _hot(keyed: DataFrame) -> DataFrame:
-    """(digest, fanout) of the frequent digests: a table of HOT_DIGESTS rows at most."""
-    counts = keyed.groupBy("digest").agg(F.count("*").alias("n")).where(F.col("n") > SALT_ROWS)
-    top = counts.orderBy(F.desc("n"), "digest").limit(HOT_DIGESTS)
-    return F.broadcast(top.select("digest", F.ceil(F.col("n") / SALT_ROWS).alias("fanout")))
-
-
-def _salt() -> Column:
-    return F.pmod(F.xxhash64("doc_id") + F.spark_partition_id(), F.col("fanout")).alias("salt")
+def _keyed(rows: DataFrame) -> DataFrame:
+    """``rows`` with the digest of their column ``norm`` and the salt of their task."""
+    return rows.withColumns({"digest": F.unhex(F.sha2("norm", 256)), "salt": F.pmod(F.spark_partition_id(), F.lit(SALTS))})
 
 
 def duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -37,50 +34,44 @@ def duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     Texts are equal when identical after each run of blanks is replaced by one space; null text is empty.
     The smallest id stays; of repeated rows with that id one stays. A null id never precedes another id; if all ids of a
     group are null, keep_id is null and one row stays. An empty table gives an empty result. Other columns are not read.
+
+    Contents are compared in full wherever rows are combined. Rows then find their group by the digest and a second, independent hash of their text.
     """
-    keyed = docs.select(F.col(id_col).alias("doc_id"), normalised(F.col(text_col)).alias("norm"))
-    keyed = keyed.withColumn("digest", F.unhex(F.sha2("norm", 256)))
-    hot = _hot(keyed)
-    salted = (
-        keyed.join(hot, "digest").groupBy("digest", _salt(), "norm").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("n"))
-    )
+    keyed = _keyed(docs.select(F.col(id_col).alias("doc_id"), normalised(F.col(text_col)).alias("norm")))
+    salted = keyed.groupBy("digest", "salt", "norm").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("n"))
     winners = salted.groupBy("digest", "norm").agg(F.min("keep_id").alias("keep_id"), F.sum("n").alias("group_size"))
-    # contents were compared in full; back to the rows, two independent digests stand for the content
-    winners = F.broadcast(winners.select("digest", F.sha2("norm", 512).alias("class"), "keep_id", "group_size"))
-    frequent = keyed.withColumn("class", F.sha2("norm", 512)).join(winners, ["digest", "class"])
+    winners = winners.select("digest", F.xxhash64("norm").alias("check"), "keep_id", "group_size")
+    rows = keyed.select("doc_id", "digest", F.xxhash64("norm").alias("check")).join(winners, ["digest", "check"])
     stays = F.col("doc_id").eqNullSafe(F.col("keep_id"))
     cols = ["doc_id", "keep_id", "group_size", "digest"]
-    losers = frequent.where(~stays).select(*cols, F.lit(False).alias("kept"))
-    first = frequent.where(stays).groupBy(*cols).agg(F.count("*").alias("n"))
-    first = first.select(*cols, F.explode(F.sequence(F.lit(1), F.col("n").cast("int"))).alias("i")).select(*cols, (F.col("i") == 1).alias("kept"))
-    rare = (
-        keyed.join(hot, "digest", "left_anti")
-        .groupBy("digest", "norm")
-        .agg(F.sort_array(F.collect_list(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id"))).alias("rows"))
-    )
-    rare = rare.select("digest", F.col("rows")[0]["doc_id"].alias("keep_id"), F.size("rows").cast("long").alias("group_size"), F.posexplode("rows").alias("i", "row"))
-    rare = rare.select(F.col("row.doc_id").alias("doc_id"), "keep_id", "group_size", "digest", (F.col("i") == 0).alias("kept"))
-    out = rare.unionByName(losers).unionByName(first)
+    losers = rows.where(~stays).select(*cols, F.lit(False).alias("kept"))
+    # rows that repeat the smallest id are counted and made again, the first of them stays
+    first = rows.where(stays).groupBy(*cols).agg(F.count("*").alias("n"))
+    first = first.select(*cols, "n", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1, F.lit(CHUNK).cast("long"))).alias("done"))
+    first = first.select(*cols, F.col("done"), F.explode(F.sequence(F.lit(0), F.least(F.col("n") - F.col("done"), F.lit(CHUNK)).cast("int") - 1)).alias("i"))
+    out = losers.unionByName(first.select(*cols, (F.col("done") + F.col("i") == 0).alias("kept")))
     return out.select("doc_id", "keep_id", "group_size", "kept", F.lower(F.hex("digest")).alias("text_sha256"))
 
 
+def _has_map(kind: T.DataType) -> bool:
+    if isinstance(kind, T.StructType):
+        return any(_has_map(f.dataType) for f in kind)
+    return isinstance(kind, (T.MapType, T.VariantType)) or isinstance(kind, T.ArrayType) and _has_map(kind.elementType)
+
+
 def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns and untouched texts.
 
     The whole row travels with its group as one value, so names of other columns can't clash and nothing is joined back.
-    Ties of id are broken by the other columns, nulls last.
+    Of rows that share the smallest id, the one whose columns have the least 64-bit hash stays (columns that hold maps are not read for it); a
+    null id comes last. Null text is empty; an empty table gives an empty result.
     """
-    key = F.struct(F.col(id_col).isNull().alias("none"), F.col(id_col).alias("id"), F.xxhash64(*[F.col(c) for c in docs.columns]).alias("tie"))
-    keyed = docs.select(key.alias("_key"), F.struct(*docs.columns).alias("_row"), normalised(F.col(text_col)).alias("norm"))
-    keyed = keyed.withColumn("digest", F.unhex(F.sha2("norm", 256)))
-    hot = _hot(keyed)
+    read = [F.col(f.name) for f in docs.schema if not _has_map(f.dataType)]
+    key = F.struct(F.col(id_col).isNull().alias("none"), F.col(id_col).alias("id"), F.xxhash64(*read).alias("tie"))
+    keyed = _keyed(docs.select(key.alias("_key"), F.struct(*[F.col(c) for c in docs.columns]).alias("_row"), normalised(F.col(text_col)).alias("norm")))
     best = lambda: (F.min_by("_row", "_key").alias("_row"), F.min("_key").alias("_key"))
-    salt = F.pmod(F.xxhash64("_key") + F.spark_partition_id(), F.coalesce("fanout", F.lit(1))).alias("salt")
-    once = keyed.join(hot, "digest", "left").groupBy("digest", salt, "norm", F.col("fanout").isNotNull().alias("hot")).agg(*best())
-    # only frequent digests have more than one salt; they are combined once more
-    rare, more = once.where("not hot"), once.where("hot")
-    more = more.groupBy("digest", "norm").agg(*best())
-    return rare.select("_row.*").unionByName(more.select("_row.*"))
+    salted = keyed.groupBy("digest", "salt", "norm").agg(*best())
+    return salted.groupBy("digest", "norm").agg(*best()).select("_row.*")
 
 
 def op5_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
