@@ -54,19 +54,18 @@ def _features(text: str) -> np.ndarray:
     return spread >> np.uint32(32 - DIM.bit_length() + 1)
 
 
-def _svm(x: np.ndarray, y: np.ndarray, c: float = 300.0, rounds: int = 300) -> np.ndarray:
-    """Linear machine with squared hinge loss by accelerated gradient steps; both classes weigh the same. The last weight is the bias."""
-    x = np.hstack([x, np.ones((len(x), 1), np.float32)])
+def _svm(x: np.ndarray, y: np.ndarray, c: float = 300.0, rounds: int = 300) -> tuple[np.ndarray, float]:
+    """Weights and bias of a linear machine with squared hinge loss by accelerated gradient steps; both classes weigh the same. No copy of ``x`` is made."""
     weight = np.where(y > 0, 0.5 / max(1, (y > 0).sum()), 0.5 / max(1, (y < 0).sum())).astype(np.float32)
-    w = np.zeros(x.shape[1], np.float32)
-    z, step, t = w.copy(), 1.0 / (1 + 2 * c * float((weight * (x * x).sum(1)).sum())), 1.0
+    w, bias = np.zeros(x.shape[1], np.float32), 0.0
+    z, zb, step, t = w.copy(), bias, 1.0 / (1 + 2 * c * float((weight * (np.einsum("ij,ij->i", x, x) + 1)).sum())), 1.0
     for _ in range(rounds):
-        gap = np.maximum(0, 1 - y * (x @ z))
-        new = z - step * (z - 2 * c * (x.T @ (weight * y * gap)))
+        pull = weight * y * np.maximum(0, 1 - y * (x @ z + np.float32(zb)))
+        new, new_bias = z - np.float32(step) * (z - np.float32(2 * c) * (pull @ x)), zb - step * (zb - 2 * c * float(pull.sum()))
         t, last = (1 + (1 + 4 * t * t) ** 0.5) / 2, t
-        z = new + (last - 1) / t * (new - w)
-        w = new
-    return w
+        z, zb = new + np.float32((last - 1) / t) * (new - w), new_bias + (last - 1) / t * (new_bias - bias)
+        w, bias = new, new_bias
+    return w, bias
 
 
 @dataclass
@@ -80,8 +79,8 @@ class Model:
     bias: np.ndarray
 
     def score(self, text: str) -> tuple[str, float]:
-        found = _features(text)
-        margins = self.weights[found].mean(0, dtype=np.float64) + self.bias
+        found = np.bincount(_features(text), minlength=DIM)
+        margins = found @ self.weights / found.sum() + self.bias
         at = {h: 2.0 * m for h, m in zip(self.heads, margins, strict=True)}
         family, sure = self.families[0], 1.0
         if len(self.families) > 1:
@@ -110,7 +109,7 @@ def fit(x: np.ndarray, langs: list[str]) -> Model:
     scale = 1 / (x.std(0) + 1e-4)
     mean = x.mean(0)
     x -= mean
-    x *= scale / DIM**0.5
+    x *= (scale / DIM**0.5).astype(np.float32)
     own = np.array(langs)
     kin = np.array([family_of(k) for k in langs])
     heads, columns = [], []
@@ -123,9 +122,8 @@ def fit(x: np.ndarray, langs: list[str]) -> Model:
             rows = (own == a) | (own == b)
             heads.append(("pair", a, b))
             columns.append(_svm(x[rows], np.where(own[rows] == a, 1, -1).astype(np.float32)))
-    w = np.array(columns, dtype=np.float64).reshape(len(heads), DIM + 1)
-    folded = w[:, :-1] * scale / DIM**0.5
-    return Model(families, members, heads, np.ascontiguousarray(folded.T, dtype=np.float32), w[:, -1] - folded @ mean)
+    folded = np.array([w for w, _ in columns], dtype=np.float64).reshape(len(heads), DIM) * scale / DIM**0.5
+    return Model(families, members, heads, np.ascontiguousarray(folded.T, dtype=np.float32), np.array([b for _, b in columns]) - folded @ mean)
 
 
 def sample(rows: DataFrame) -> DataFrame:
@@ -169,10 +167,12 @@ def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang") -
     if not got:
         return None
     got.sort(key=lambda r: (r["lang"], bytes(r["digest"])))
+    langs = [r["lang"] for r in got]
     x = np.zeros((len(got), DIM), np.float32)
     for row, r in zip(x, got, strict=True):
         row[np.frombuffer(r["at"], np.uint16)] = np.frombuffer(r["share"], np.float32)
-    return fit(x, [r["lang"] for r in got])
+    del got
+    return fit(x, langs)
 
 
 def predictor(spark: SparkSession, model: Model | None):
