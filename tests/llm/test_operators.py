@@ -42,12 +42,17 @@ def _sql(docs, sql, name="documents"):
     return sorted(c.sql(sql).fetchall(), key=repr)
 
 
-@pytest.mark.parametrize("salt", [10_000, 1])
-def test_exact_groups(docs, monkeypatch, salt):
-    monkeypatch.setattr(exact_dedup, "SALT_ROWS", salt)
-    assert _rows(exact_dedup.duplicate_groups(docs)) == _sql(docs, exact_dedup.SQL)
+@pytest.mark.parametrize("salts", [64, 2, 1])
+def test_exact_groups(docs, monkeypatch, salts):
+    monkeypatch.setattr(exact_dedup, "SALTS", salts)
+    monkeypatch.setattr(exact_dedup, "CHUNK", 2)
+    many = docs.unionByName(docs.where("doc_id = 6 or doc_id is null")).unionByName(docs.where("doc_id is null")).repartition(5)
+    for some in (docs, many):
+        assert _rows(exact_dedup.duplicate_groups(some)) == _sql(some, exact_dedup.SQL)
     kept = exact_dedup.drop_copies(docs)
     assert kept.columns == docs.columns and sorted(r["doc_id"] or -1 for r in kept.collect()) == [-1, 1, 3, 5, 6, 7, 8]
+    odd = docs.withColumns({"_row": F.lit(1), "norm": F.lit("x"), "salt": F.create_map(F.lit("a"), "doc_id"), "digest": F.array(F.lit(1))})
+    assert exact_dedup.drop_copies(odd).columns == odd.columns and exact_dedup.drop_copies(odd).count() == 7
 
 
 def test_empty_tables(empty, spark):
@@ -167,6 +172,141 @@ def test_fuzzy_lines(spark):
     assert got == {1: f"{line}\n\nshort", 2: "own words here", None: "", 3: ""}
 
 
+def test_lines_of_rows_that_share_an_id(spark):
+    """Repeated and null ids: a row loses lines of its own only, as in brute force; rows that repeat id and text get one result."""
+    line = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu"
+    near = "one very long line about nothing that many rows share but for a single word at its end, so that it links: "
+    rows = [(1, f"{line}\nunique line number one here"), (1, f"another unique text first\n{line}"), (None, f"only here\n{line}"), (None, f"{line}\nonly there"), (2, near + "first"), (3, f"x\n{near}other"),
+            (4, "twice"), (4, "twice"), (5, ""), (6, None), (7, "ab\nab\n\n\nab"), (8, "é" * 7 + "\n" + "é" * 7 + "x")]
+    got = fuzzy_lines.clean(spark.createDataFrame(rows, "doc_id bigint, text string").withColumns({"mark": F.lit(1), "gone": F.lit("x")}))
+    kept = sorted(((r["doc_id"], r["text"], r["n_lines"], r["n_kept"]) for r in got.collect()), key=repr)
+    texts = [t for i, t, _, _ in kept if i in (1, None)]
+    assert sum(line in t for t in texts) == 1 and all(any(u in t for t in texts) for u in ("unique line number one here", "another unique text first", "only here", "only there"))
+    rest = [r for r in kept if r[0] not in (1, None)]
+    assert rest == sorted([(2, near + "first", 1, 1), (3, "x", 2, 1), (4, "twice", 1, 1), (4, "twice", 1, 1), (5, "", 1, 1), (6, "", 1, 1), (7, "ab\n\n", 5, 3), (8, "é" * 7 + "\n" + "é" * 7 + "x", 2, 2)], key=repr)
+
+
+def test_lines_equal_brute_force(spark):
+    """Every pair of distinct lines of the smallest documents, by sets of shingles."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    where: dict = {}
+    for r in docs.collect():
+        for i, x in enumerate((r["text"] or "").split("\n")):
+            if x.strip(" \t\n\x0b\x0c\r"):
+                where.setdefault(x, []).append((r["doc_id"], i))
+    lines = list(where)
+    sets = [frozenset(x[i : i + 8] for i in range(max(1, len(x) - 7))) for x in lines]
+    root = list(range(len(lines)))
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a in range(len(lines)):
+        for b in range(a):
+            if min(len(sets[a]), len(sets[b])) >= 0.8 * max(len(sets[a]), len(sets[b])) and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
+                root[find(a)] = find(b)
+    groups: dict = {}
+    for k, x in enumerate(lines):
+        groups.setdefault(find(k), []).extend(where[x])
+    gone = sorted(p for places in groups.values() for p in places if p != min(places))
+    got = sorted((r["doc_id"], r["pos"]) for r in fuzzy_lines.dropped_lines(docs).collect())
+    assert got == gone
+
+
+def test_near_documents_equal_brute_force(spark):
+    """Classes of the smallest documents against every pair of shingle multisets."""
+    from collections import Counter
+
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    bags = {}
+    for r in docs.collect():
+        words = bytes(c + 32 if 65 <= c <= 90 else c for c in (r["text"] or "").encode()).split()
+        bags[r["doc_id"]] = Counter(tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))) if words else Counter()
+    ids = sorted(bags)
+    root = {i: i for i in ids}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for n, a in enumerate(ids):
+        for b in ids[:n]:
+            x, y = bags[a], bags[b]
+            if x and y and (x & y).total() >= 0.8 * (x | y).total():
+                hi, lo = sorted((find(a), find(b)), reverse=True)
+                root[hi] = lo
+    got = {r["doc_id"]: r["class_id"] for r in bag_minhash.near_groups(docs).collect()}
+    assert got == {i: find(i) for i in ids}
+
+
+def test_words_of_alternating_patterns_differ():
+    """Words whose polynomial hashes modulo 2^64 are equal."""
+    from calcunits.llm.words import chunks
+
+    bits = [bin(i).count("1") & 1 for i in range(4096)]
+    for n in (1024, 2048, 4096):
+        pair = [bytes(97 + (b ^ flip) for b in bits[:n]) for flip in (0, 1)]
+        found, _ = next(chunks([b" ".join(pair)])).words()
+        assert len(set(found.tolist())) == 2
+
+
+def test_base_columns_and_texts_with_nul(spark):
+    """Word counts by plain Python, and that a NUL inside a text is not its end."""
+    from math import log10
+
+    rows = [(1, "a b A"), (2, "b c\x00c"), (3, None), (4, "zz b"), (5, " "), (None, "a"), (1, "a b A"), (11, "new words b")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    held = lambda i: i is not None and zlib.crc32(str(i).encode()) % 7 == 2
+    tokens = lambda t: [w.lower() for w in (t or "").split()] + ["<end>"]
+    count: dict = {}
+    for i, t in rows:
+        if not held(i):
+            for w in tokens(t):
+                count[w] = count.get(w, 0) + 1
+    total, kinds = sum(count.values()), len(count)
+    got = ctw.score(df).collect()
+    want = sorted((str(i), held(i), len(tokens(t)), sum(w in count for w in tokens(t)), total, round(sum(log10((count.get(w, 0) + 1) / (total + kinds + 1)) for w in tokens(t)), 9)) for i, t in rows)
+    assert sorted((str(r["doc_id"]), r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"], round(r["base_score"], 9)) for r in got) == want
+
+
+def test_a_task_that_holds_little_gives_the_same_counts(docs, monkeypatch):
+    batches = docs.where("doc_id < 6").select(F.coalesce("text", F.lit("")).alias("text"), F.lit(False).alias("held_out"), F.lit(0).alias("block")).toArrow().to_batches()
+
+    def counts():
+        out: dict = {}
+        parts = list(ctw._needs(3)(iter(batches)))
+        for p in parts:
+            for code, n in zip(p.column("code").to_pylist(), p.column("n").to_pylist(), strict=True):
+                out[code] = out.get(code, 0) + n
+        return len(parts), out
+
+    once = counts()
+    monkeypatch.setattr(ctw, "HELD", 16)
+    monkeypatch.setattr("calcunits.llm.words.CHUNK", 64)
+    often = counts()
+    assert once[0] == 1 < often[0] and once[1] == often[1]
+
+
+def test_pipeline_against_plain_python(spark, tmp_path):
+    """Kept documents by sets of words; the packed pieces of each of them in order."""
+    corpus_pipeline = pytest.importorskip("corpus_pipeline")
+    rng = np.random.default_rng(8)
+    words = {"en": "the of and with that have this from".split(), "de": "der die und nicht mit eine auf ist".split()}
+    rows = [(i, " ".join(rng.choice(words["en" if i % 2 else "de"], 60)), "en" if i % 2 else "de", "s", 0) for i in range(40)]
+    rows += [(100, rows[3][1], "en", "s", 0), (101, rows[4][1].replace(" ", "  "), "de", "s", 0), (102, rows[5][1] + " extra", "en", "s", 0), (103, "12 34", "en", "s", 0), (104, None, "en", "s", 0), (105, "", "de", "s", 0)]
+    spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint").write.parquet(f"{tmp_path}/documents.parquet")
+    got = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    assert {r["doc_id"] for r in got} == set(range(40))
+    exact = _encoder().exact
+    for i in range(40):
+        ids = [*exact.encode(rows[i][1], add_special_tokens=False).ids, 2]
+        pieces_of = sorted((r["start"], r["length"]) for r in got if r["doc_id"] == i)
+        assert sum(n for _, n in pieces_of) == len(ids)
+
+
 def test_vectors(spark):
     rng = np.random.default_rng(5)
     base = rng.normal(size=(40, 8))
