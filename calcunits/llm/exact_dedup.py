@@ -41,15 +41,12 @@ def duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     salted = keyed.groupBy("digest", "salt", "norm").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("n"))
     winners = salted.groupBy("digest", "norm").agg(F.min("keep_id").alias("keep_id"), F.sum("n").alias("group_size"))
     winners = winners.select("digest", F.xxhash64("norm").alias("check"), "keep_id", "group_size")
-    rows = keyed.select("doc_id", "digest", F.xxhash64("norm").alias("check")).join(winners, ["digest", "check"])
-    stays = F.col("doc_id").eqNullSafe(F.col("keep_id"))
+    # rows that repeat an id are counted and made again; of those with the smallest id the first one stays
+    rows = keyed.groupBy("doc_id", "digest", F.xxhash64("norm").alias("check")).agg(F.count("*").alias("n")).join(winners, ["digest", "check"])
     cols = ["doc_id", "keep_id", "group_size", "digest"]
-    losers = rows.where(~stays).select(*cols, F.lit(False).alias("kept"))
-    # rows that repeat the smallest id are counted and made again, the first of them stays
-    first = rows.where(stays).groupBy(*cols).agg(F.count("*").alias("n"))
-    first = first.select(*cols, "n", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1, F.lit(CHUNK).cast("long"))).alias("done"))
-    first = first.select(*cols, F.col("done"), F.explode(F.sequence(F.lit(0), F.least(F.col("n") - F.col("done"), F.lit(CHUNK)).cast("int") - 1)).alias("i"))
-    out = losers.unionByName(first.select(*cols, (F.col("done") + F.col("i") == 0).alias("kept")))
+    rows = rows.select(*cols, "n", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1, F.lit(CHUNK).cast("long"))).alias("done"))
+    rows = rows.select(*cols, "done", F.explode(F.sequence(F.lit(0), F.least(F.col("n") - F.col("done"), F.lit(CHUNK)).cast("int") - 1)).alias("i"))
+    out = rows.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("done") + F.col("i") == 0))
     return out.select("doc_id", "keep_id", "group_size", "kept", F.lower(F.hex("digest")).alias("text_sha256"))
 
 
