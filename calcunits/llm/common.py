@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 from contextvars import ContextVar
@@ -18,12 +17,8 @@ _made: ContextVar[list[str] | None] = ContextVar("made", default=None)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that the driver and all executors share: ``spark.checkpoint.dir``, or a temporary one where it is unset."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="calcunits-")
-        spark.conf.set("spark.checkpoint.dir", found)
-    return found.rstrip("/")
+    """Folder that the driver and all executors share: ``spark.checkpoint.dir``, or one of the warehouse where that is unset."""
+    return (spark.conf.get("spark.checkpoint.dir", None) or f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_calcunits").rstrip("/")
 
 
 def new_path(spark: SparkSession, name: str) -> str:
