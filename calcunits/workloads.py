@@ -430,7 +430,7 @@ def cube_distinct(s: SparkSession, d: str, n: int) -> DataFrame:
     return P.staged_cube(us, ["segment", "region"], dims[2:], None, K.count_distinct()) if n > 2 else K.cube_per_member(us, dims, None, K.count_distinct())
 
 
-for _n in (2, 4, 6, 8, 10):
+for _n in (2, 4, 6, 8):
     also(f"w11_cube_d{_n}", lambda s, d, n=_n: cube_distinct(s, d, n), f"WITH {_STAR} " + _gs_sql("star", _W11[:_n], [c for k in range(_n + 1) for c in combinations(_W11[:_n], k)], _MEMBERS_N))
 
 
