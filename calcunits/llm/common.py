@@ -5,6 +5,7 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable
 from contextvars import ContextVar
+from weakref import WeakKeyDictionary
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,6 +15,8 @@ BLANKS = r"[\x20\x09-\x0D]+"
 _CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 #: Paths of the tables cut since the innermost ``settled`` began.
 _made: ContextVar[list[str] | None] = ContextVar("made", default=None)
+#: Path of each table that is cut.
+_path_of: WeakKeyDictionary[DataFrame, str] = WeakKeyDictionary()
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -32,12 +35,19 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     """
     path = new_path(df.sparkSession, name)
     out = _written(df, path)
+    _path_of[out] = path
     made = _made.get()
     if made is not None:
         made.append(path)
     return out
 
 
+def discard(*tables: DataFrame) -> None:
+    """Removes cut tables that nothing reads any more."""
+    for df in tables:
+        _remove(df.sparkSession, _path_of.pop(df))
+
+
 def _written(df: DataFrame, path: str) -> DataFrame:
     conf = df.sparkSession.conf
     before = conf.get(_CLEANUP, "false")
@@ -106,9 +116,11 @@ def components(links: DataFrame, a: str, b: str) -> DataFrame:
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("hi"), F.col("m").alias("lo")).where("hi <> lo").distinct()
         large = cut(large, "large")
+        discard(edges)
         low = large.groupBy("hi").agg(F.min("lo").alias("m"))
         small = large.join(low, "hi").where("lo <> m").select(F.col("lo").alias("hi"), F.col("m").alias("lo")).unionByName(low.select("hi", F.col("m").alias("lo")))
         edges = cut(small.distinct(), "small")
+        discard(large)
     return edges.select(F.col("hi").alias("node"), F.col("lo").alias("root")).unionByName(
         edges.select(F.col("lo").alias("node"), F.col("lo").alias("root")).distinct()
     )

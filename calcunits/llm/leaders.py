@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import components, cut
+from .common import components, cut, discard, settled
 
 #: Leaders of a refined bucket in the first round, and how many times more in each later one.
 FIRST_LEADERS, MORE_LEADERS = 16, 64
@@ -105,17 +105,25 @@ def linked_components(
     are compared whole, so that the pairs grow with the members; ``rarest`` refines the others.
     """
     # first each node with the smallest of its leaders
+    spark = members.sparkSession
+
+    def rooted_in(links: DataFrame) -> DataFrame:
+        return settled(spark, "roots", lambda: components(links, "a", "b"))
+
     sizes = members.select(F.col("rep").alias("a"), F.col("n").alias("na")).distinct()
     asked = members.groupBy("rep").agg(F.min("leader").alias("a"), F.first("n").alias("n")).where("rep <> a").join(sizes, "a")
+    # both grow by tables, none of which is written again
     done = cut(asked.where(F.least("n", "na") >= similarity * F.greatest("n", "na")).select("a", F.col("rep").alias("b")), "compared")
     links = cut(verified(done), "links")
-    leaders, roots = FIRST_LEADERS, components(links, "a", "b")
+    leaders, roots = FIRST_LEADERS, rooted_in(links)
     large = members
     if small:
-        few = _open(_rooted(members.where(F.col("c") <= small).select("band", "key", "rep"), roots), ["band", "key"])
+        few = cut(_open(_rooted(members.where(F.col("c") <= small).select("band", "key", "rep"), roots), ["band", "key"]), "small-buckets")
         pairs = cut(_all_pairs(few).join(done, ["a", "b"], "left_anti"), "pairs")
-        links = cut(links.unionByName(verified(pairs)), "links")
-        done, roots = cut(done.unionByName(pairs), "compared"), components(links, "a", "b")
+        discard(few)
+        links, done = links.unionByName(cut(verified(pairs), "links")), done.unionByName(pairs)
+        discard(roots)
+        roots = rooted_in(links)
         large = members.where(F.col("c") > small)
     unsettled = _open(_rooted(large.select("band", "key", "rep"), roots), ["band", "key"]).select("rep").distinct()
     prefixes = cut(rarest(codes(unsettled), similarity), "prefixes")
@@ -125,14 +133,16 @@ def linked_components(
             pairs = cut(_pairs(now, leaders, similarity).join(done, ["a", "b"], "left_anti"), "pairs")
             more = _more(now, leaders)
             new = cut(verified(pairs), "links")
-            done = cut(done.unionByName(pairs), "compared") if more else done
+            done = done.unionByName(pairs)
             leaders *= MORE_LEADERS
-            if new.limit(1).count():
-                links = cut(links.unionByName(new), "links")
-                roots = components(links, "a", "b")
+            linked = new.limit(1).count() > 0
+            if linked or not more:
                 break
-            if not more:
-                return roots
+        discard(now)
+        if linked:
+            links = links.unionByName(new)
+            discard(roots)
+            roots = rooted_in(links)
         if not more:
             return roots
 
