@@ -18,11 +18,13 @@ from pyspark.sql import functions as F
 
 from .common import cut, settled, table
 from .leaders import linked_components
-from .words import Chunk, chunks, mix
+from .words import Chunk, chunks, mix, sliced
 
 SHINGLE, SIMILARITY = 5, 0.8
 #: At similarity 0.8 a pair shares no band once in 20,000 pairs.
 BANDS, ROWS = 25, 5
+#: Bytes of text whose points are made at a time.
+CHUNK = 1 << 20
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -107,9 +109,9 @@ def _occurrences(text: np.ndarray, h: np.ndarray, weight: np.ndarray) -> tuple[n
 
 
 def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in sliced(batches):
         texts = [t.encode("utf-8", "replace") for t in batch.column("text").to_pylist()]
-        for chunk in chunks(texts):
+        for chunk in chunks(texts, most=CHUNK):
             size = len(chunk.lengths)
             text, h, weight = shingles(chunk)
             n = np.bincount(text, weight, size).astype(np.int64)
@@ -133,9 +135,9 @@ def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _codes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in sliced(batches):
         texts = [t.encode("utf-8", "replace") for t in batch.column("text").to_pylist()]
-        for chunk in chunks(texts):
+        for chunk in chunks(texts, most=CHUNK):
             text, code = _occurrences(*shingles(chunk))
             edge = np.searchsorted(text, np.arange(len(chunk.lengths) + 1))
             yield pa.RecordBatch.from_arrays(

@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import components, cut, discard, settled
+from .words import sliced
 
 #: Leaders of a refined bucket in the first round, and how many times more in each later one.
 FIRST_LEADERS, MORE_LEADERS = 16, 64
@@ -34,7 +35,7 @@ def _flat(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
 
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total = np.zeros(SLOTS, np.int64)
-    for batch in batches:
+    for batch in sliced(batches):
         total += np.bincount(_flat(batch)[1] & (SLOTS - 1), minlength=SLOTS)
     slots = np.flatnonzero(total)
     yield pa.RecordBatch.from_arrays([pa.array(slots.astype(np.int32)), pa.array(total[slots])], ["slot", "n"])
@@ -66,7 +67,7 @@ def _prefixes(codes: DataFrame, similarity: float) -> DataFrame:
 
     def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         common = counts.value
-        for batch in batches:
+        for batch in sliced(batches):
             edge, flat = _flat(batch)
             size = np.diff(edge)
             of = np.repeat(np.arange(len(size)), size)

@@ -6,9 +6,10 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 
-#: Bytes of text handled at a time; a longer text is a chunk of its own.
-CHUNK = 2 << 20
+#: Bytes of text handled at a time; a longer text is a chunk of its own. Texts of a slice of a batch.
+CHUNK, TEXTS = 2 << 20, 1000
 _BASE = 0x9E3779B97F4A7C55
 #: A prime below 2^31 and a number of its field.
 _PRIME, _ROOT = np.uint64(2147483629), 1234567891
@@ -30,7 +31,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 def _power(n: int) -> list[np.ndarray]:
     """The first ``n`` powers of an odd number modulo 2^64 and of its inverse, and of a number modulo a prime and of its inverse."""
     if not _powers or len(_powers[0]) < n:
-        size = max(n, CHUNK + (1 << 16))
+        size = n + n // 8
         up, down = np.full(size, _BASE, np.uint64), np.full(size, pow(_BASE, -1, 1 << 64), np.uint64)
         up[0] = down[0] = 1
         _powers[:] = [np.cumprod(up, dtype=np.uint64), np.cumprod(down, dtype=np.uint64), _field(_ROOT, size), _field(pow(_ROOT, -1, int(_PRIME)), size)]
@@ -76,12 +77,19 @@ def _between(terms: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarra
     return total[end] - total[begin]
 
 
-def chunks(texts: list[bytes], pad: int = 1, lower: bool = True) -> Iterator[Chunk]:
-    """All ``texts``, in order. ``lower``: A-Z become a-z."""
+def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of at most TEXTS, so that few texts are Python objects at a time."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, TEXTS):
+            yield batch.slice(at, TEXTS)
+
+
+def chunks(texts: list[bytes], pad: int = 1, lower: bool = True, most: int = CHUNK) -> Iterator[Chunk]:
+    """All ``texts``, in order, ``most`` bytes at a time. ``lower``: A-Z become a-z."""
     at = 0
     while at < len(texts):
         size, end = 0, at
-        while end < len(texts) and (end == at or size + len(texts[end]) <= CHUNK and end - at < 4000):
+        while end < len(texts) and (end == at or size + len(texts[end]) <= most and end - at < 4000):
             size += len(texts[end])
             end += 1
         lengths = np.array([len(t) for t in texts[at:end]], dtype=np.int64)
