@@ -13,6 +13,9 @@ from pyspark.sql import functions as F
 BLANKS = r"[\x20\x09-\x0D]+"
 #: Whether the files of an action's shuffles go when it ends; may be set at any time.
 _CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Bytes of an Arrow batch on its way to a worker: by default 10,000 whole texts, twice over while the batch grows. Other queries of
+#: the session that are planned meanwhile get smaller batches, too, which changes no result.
+_BATCH, BATCH_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch", str(4 << 20)
 #: Paths of the tables cut since the innermost ``settled`` began.
 _made: ContextVar[list[str] | None] = ContextVar("made", default=None)
 #: Path of each table that is cut.
@@ -50,12 +53,15 @@ def discard(*tables: DataFrame) -> None:
 
 def _written(df: DataFrame, path: str) -> DataFrame:
     conf = df.sparkSession.conf
-    before = conf.get(_CLEANUP, "false")
-    conf.set(_CLEANUP, "true")
+    wanted = {_CLEANUP: "true", _BATCH: BATCH_BYTES}
+    before = {key: conf.get(key, None) for key in wanted}
+    for key, value in wanted.items():
+        conf.set(key, value)
     try:
         df.write.option("compression", "zstd").parquet(path)
     finally:
-        conf.set(_CLEANUP, before)
+        for key, value in before.items():
+            conf.unset(key) if value is None else conf.set(key, value)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
