@@ -97,13 +97,13 @@ def rare_codes(codes: DataFrame, similarity: float) -> DataFrame:
 
 
 def linked_components(
-    members: DataFrame, verified: Callable[[DataFrame], DataFrame], codes: Callable[[DataFrame], DataFrame], similarity: float, rarest: Callable[[DataFrame, float], DataFrame] = _prefixes, small: int = 0
+    members: DataFrame, verified: Callable[[DataFrame], DataFrame], codes: Callable[[DataFrame], DataFrame], similarity: float, rarest: Callable[[DataFrame, float], DataFrame] = _prefixes, whole: int = 0
 ) -> DataFrame:
-    """(node, root) of the linked nodes. ``members``: (band, key, rep, n, leader), stored; ``n``: the node's size; with ``small``, ``c``: members of the bucket.
+    """(node, root) of the linked nodes. ``members``: (band, key, rep, n, leader), stored; ``n``: the node's size.
 
     ``codes`` gives (rep, codes) of the nodes in a column ``rep``; the overlap of two nodes is that of their codes. ``verified`` keeps those of the
-    pairs (a, b), a < b, that link. A pair whose sizes or places exclude the similarity is not verified. Buckets of at most ``small`` members
-    are compared whole, so that the pairs grow with the members; ``rarest`` refines the others.
+    pairs (a, b), a < b, that link. A pair whose sizes or places exclude the similarity is not verified. Buckets with at most ``whole`` pairs
+    of different components a member are compared whole, so that the pairs grow with the members; ``rarest`` refines the others.
     """
     # first each node with the smallest of its leaders
     spark = members.sparkSession
@@ -117,25 +117,24 @@ def linked_components(
     done = cut(asked.where(F.least("n", "na") >= similarity * F.greatest("n", "na")).select("a", F.col("rep").alias("b")), "compared")
     links = cut(verified(done), "links")
     leaders, roots = FIRST_LEADERS, rooted_in(links)
-    large = members
-    if small:
-        few = cut(_open(_rooted(members.where(F.col("c") <= small).select("band", "key", "rep"), roots), ["band", "key"]), "small-buckets")
-        pairs = cut(_all_pairs(few).join(done, ["a", "b"], "left_anti"), "pairs")
-        discard(few)
+    buckets = members.select("band", "key", "rep")
+    if whole:
+        opened = cut(_measured(_rooted(buckets, roots), whole), "open-members")
+        pairs = cut(_all_pairs(opened.where("few")).join(done, ["a", "b"], "left_anti"), "pairs")
         links, done = links.unionByName(cut(verified(pairs), "links")), done.unionByName(pairs)
         discard(roots)
-        roots = rooted_in(links)
-        large = members.where(F.col("c") > small)
-    unsettled = _open(_rooted(large.select("band", "key", "rep"), roots), ["band", "key"]).select("rep").distinct()
+        roots, buckets = rooted_in(links), opened.where("not few").select("band", "key", "rep")
+    unsettled = _open(_rooted(buckets, roots), ["band", "key"]).select("rep").distinct()
     prefixes = cut(rarest(codes(unsettled), similarity), "prefixes")
     while True:
         now = cut(_open(_rooted(prefixes, roots), ["key"]).withColumn("nth", F.row_number().over(Window.partitionBy("key").orderBy("rep"))), "open-buckets")
+        before = 0
         while True:
-            pairs = cut(_pairs(now, leaders, similarity).join(done, ["a", "b"], "left_anti"), "pairs")
+            pairs = cut(_pairs(now, before, leaders, similarity).join(done, ["a", "b"], "left_anti"), "pairs")
             more = _more(now, leaders)
             new = cut(verified(pairs), "links")
             done = done.unionByName(pairs)
-            leaders *= MORE_LEADERS
+            before, leaders = leaders, leaders * MORE_LEADERS
             linked = new.limit(1).count() > 0
             if linked or not more:
                 break
@@ -158,10 +157,23 @@ def _open(rows: DataFrame, key: list[str]) -> DataFrame:
     return rows.join(several, key)
 
 
+def _measured(rooted: DataFrame, whole: int) -> DataFrame:
+    """Members of the buckets that hold two components, with the largest one (``top``) and whether there are ``few`` pairs of different components."""
+    n = F.col("n").cast("double")
+    parts = rooted.groupBy("band", "key", "root").agg(F.count("*").alias("n")).groupBy("band", "key")
+    found = parts.agg(F.sum(n).alias("n"), F.sum(n * n).alias("own"), F.count("*").alias("parts"), F.max_by("root", "n").alias("top")).where("parts > 1")
+    return rooted.join(found.select("band", "key", "top", ((n * n - F.col("own")) / 2 <= whole * n).alias("few")), ["band", "key"])
+
+
 def _all_pairs(few: DataFrame) -> DataFrame:
-    """Pairs of different components in buckets of a bounded number of members."""
-    x, y = few.select("band", "key", F.col("rep").alias("a"), F.col("root").alias("ra")), few.select("band", "key", F.col("rep").alias("b"), F.col("root").alias("rb"))
-    return x.join(y, ["band", "key"]).where("a < b and ra <> rb").select("a", "b").distinct()
+    """Pairs of different components in buckets that have few of them.
+
+    One end is always outside of the largest component, so that the join looks at few pairs, too, however large that component is.
+    """
+    x = few.where("root <> top").select("band", "key", F.col("rep").alias("x"), F.col("root").alias("rx"))
+    y = few.select("band", "key", F.col("rep").alias("y"), F.col("root").alias("ry"), "top")
+    met = x.join(y, ["band", "key"]).where("rx <> ry and (ry = top or x < y)")
+    return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 
 def _more(now: DataFrame, leaders: int) -> bool:
@@ -170,13 +182,13 @@ def _more(now: DataFrame, leaders: int) -> bool:
     return rest.where("lo <> hi").limit(1).count() > 0
 
 
-def _pairs(now: DataFrame, leaders: int, similarity: float) -> DataFrame:
-    """Pairs of different components between the first members of an open bucket and all of it.
+def _pairs(now: DataFrame, before: int, leaders: int, similarity: float) -> DataFrame:
+    """Pairs of different components between the leaders ``before`` + 1 to ``leaders`` of an open bucket and its later members.
 
     At the first code that two nodes share, their overlap is at most what follows in either.
     """
-    first = now.where(F.col("nth") <= leaders).select("key", F.col("rep").alias("x"), F.col("root").alias("rx"), F.col("n").alias("nx"), F.col("pos").alias("px"))
-    other = now.select("key", F.col("rep").alias("y"), F.col("root").alias("ry"), F.col("n").alias("ny"), F.col("pos").alias("py"))
+    first = now.where((F.col("nth") > before) & (F.col("nth") <= leaders)).select("key", F.col("nth").alias("kx"), F.col("rep").alias("x"), F.col("root").alias("rx"), F.col("n").alias("nx"), F.col("pos").alias("px"))
+    other = now.select("key", F.col("nth").alias("ky"), F.col("rep").alias("y"), F.col("root").alias("ry"), F.col("n").alias("ny"), F.col("pos").alias("py"))
     room = F.least(F.col("nx") - F.col("px"), F.col("ny") - F.col("py"))
-    met = first.join(other, "key").where((F.col("rx") != F.col("ry")) & (room * (1 + similarity) >= similarity * (F.col("nx") + F.col("ny")) - _EPS))
+    met = first.join(other, "key").where((F.col("kx") < F.col("ky")) & (F.col("rx") != F.col("ry")) & (room * (1 + similarity) >= similarity * (F.col("nx") + F.col("ny")) - _EPS))
     return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
