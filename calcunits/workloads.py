@@ -197,24 +197,15 @@ for _name, _form, _chunk in (("w1_mesh", "native", None), ("mesh_join_agg", "str
     also(_name, _mesh(_form, _chunk), _W1)
 
 
-@query(f"WITH {_STAR}, {_VIEWS} SELECT returnflag, etype, member, s.cents AS a_cents, v.cents AS b_cents, count(*) AS copies FROM star s JOIN views v USING (member) WHERE member % 10 = 3 GROUP BY ALL")
-def mesh_join_rows(s, d):
-    """A tenth of the members; ``mesh_join_rows_whole`` has all of them."""
-    return _mesh_rows(s, d, "member % 10 = 3")
-
-
 @query(f"WITH {_STAR}, {_VIEWS} SELECT returnflag, etype, member, s.cents AS a_cents, v.cents AS b_cents, count(*) AS copies FROM star s JOIN views v USING (member) GROUP BY ALL")
-def mesh_join_rows_whole(s, d):
-    return _mesh_rows(s, d)
-
-
-def _mesh_rows(s, d, some="true"):
+def mesh_join_rows(s, d):
+    """Rows of the mesh join without an aggregate, counted where they are equal."""
     a, b = _mesh_units(s, d)
-    a.df, b.df = a.df.where(some).withColumnRenamed("cents", "a_cents"), b.df.withColumnRenamed("cents", "b_cents")
+    a.df, b.df = a.df.withColumnRenamed("cents", "a_cents"), b.df.withColumnRenamed("cents", "b_cents")
     return M.mesh_join(a, b, ["member"], ["returnflag"], ["etype"]).groupBy("returnflag", "etype", "member", "a_cents", "b_cents").agg(F.count(F.lit(1)).alias("copies"))
 
 
-def _stored_mesh(s, d):
+def stored_mesh(s, d):
     """Both sides as stored units of one index."""
     a, b = _mesh_units(s, d)
     return write_bucketed(a, IX.scratch(s, "mesh-a")), write_bucketed(b, IX.scratch(s, "mesh-b"))
@@ -223,7 +214,10 @@ def _stored_mesh(s, d):
 @query(_W1)
 def mesh_load(s, d):
     """The mesh join over stored units: each task loads its units of both sides, only the result is shuffled."""
-    a, b = _stored_mesh(s, d)
+    return loaded_mesh(s, *stored_mesh(s, d))
+
+
+def loaded_mesh(s, a, b):
     a.spark, left = s, a.placed().withColumnRenamed("cents", "a_cents")
     joined = left.alias("l").join(b.placed().alias("r"), [F.col("l.part_id") == F.col("r.part_id"), F.col("l.unit_id") == F.col("r.unit_id"), F.col("l.member") == F.col("r.member")])
     value = {"n": F.count(F.lit(1)), "cents": F.sum("cents"), "spent": F.sum("a_cents"), "least": F.min("cents"), "most": F.max("a_cents")}

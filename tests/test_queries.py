@@ -60,15 +60,15 @@ def test_counters_of_a_run(spark):
     assert took.jobs >= 1 and took.tasks >= 1 and took.shuffle_records > 0 and took.shuffle_bytes > 0 and took.task_seconds >= 0
 
 
-@pytest.mark.parametrize("name", ["mesh_join_rows_whole", "join_full_whole"])
+@pytest.mark.parametrize("name", ["mesh_join_rows", "join_full"])
 def test_whole_tables_against_sql(spark, duck, name):
     test_against_sql(spark, duck, name)
 
 
 def test_whole_tables_reach_the_joins(spark):
     views = T.views(spark, SF).select("member").distinct().join(T.star(spark, SF).select("member").distinct(), "member")
-    assert workloads.QUERIES["mesh_join_rows_whole"](spark, SF).select("member").distinct().count() == views.count()
-    full = workloads.QUERIES["join_full_whole"](spark, SF)
+    assert workloads.QUERIES["mesh_join_rows"](spark, SF).select("member").distinct().count() == views.count()
+    full = workloads.QUERIES["join_full"](spark, SF)
     assert full.where("doc_id is null").count() and full.where("user_id is null").count() and full.where("doc_id = user_id").count()
 
 
