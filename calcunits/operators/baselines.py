@@ -8,13 +8,18 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .cube import Additive, Sets, cube_additive, expand, gid_of, grouping_sets
-from .index import scratch
+from .index import freeze, scratch
 from .mesh import Aggs
 
 
-def _joined(a: DataFrame, b: DataFrame, on, prefix_a, prefix_b, aggs: Aggs, hint: str | None = None) -> DataFrame:
+def _sides(a: DataFrame, b: DataFrame, on, prefix_a, prefix_b, aggs: Aggs) -> tuple[DataFrame, DataFrame]:
+    """What a join needs of its sides."""
     values = lambda side: [F.col(c).cast("bigint").alias(f"_{side}_{c}") for c in sorted({c for _, s, c in aggs.values() if s == side})]
-    left, right = a.select(*on, *prefix_a, *values("a")), b.select(*on, *prefix_b, *values("b"))
+    return a.select(*on, *prefix_a, *values("a")), b.select(*on, *prefix_b, *values("b"))
+
+
+def _joined(a: DataFrame, b: DataFrame, on, prefix_a, prefix_b, aggs: Aggs, hint: str | None = None) -> DataFrame:
+    left, right = _sides(a, b, on, prefix_a, prefix_b, aggs)
     return left.join(right.hint(hint) if hint else right, list(on))
 
 
@@ -53,12 +58,42 @@ def hash_style(a: DataFrame, b: DataFrame, on, prefix_a, prefix_b, aggs: Aggs) -
 
 
 def replicated(a: DataFrame, b: DataFrame, on, prefix_a, prefix_b, aggs: Aggs, most_rows: int = 1_000_000) -> DataFrame:
-    """Map-side join of a side that is proven small; refuses any other."""
+    """Map-side join of a side that is proven small; of a larger one, slices that are small are sent one after the other."""
     if b.limit(most_rows + 1).count() > most_rows:
-        raise ValueError(f"the replicated side has more than {most_rows} rows")
+        return _replicated_slices(a, b, on, prefix_a, prefix_b, aggs, most_rows)
     return _grouped(_joined(a, b, on, prefix_a, prefix_b, aggs, "broadcast"), [*prefix_a, *prefix_b], aggs)
 
 
+def _replicated_slices(a: DataFrame, b: DataFrame, on, prefix_a, prefix_b, aggs: Aggs, most_rows: int) -> DataFrame:
+    """Both sides are stored by slices of the key, so that each row of ``a`` is read once; a slice that one key makes large is sent in turns.
+
+    A slice is joined and grouped before the next one is sent: the driver holds one at a time.
+    """
+    spark, by = a.sparkSession, [*prefix_a, *prefix_b]
+    left, right = _sides(a, b, on, prefix_a, prefix_b, aggs)
+    right = freeze(right.withColumn("_n", F.monotonically_increasing_id()), "replicated")
+    at_once = max(1, most_rows // 2)
+    slices = -(-right.count() // at_once)
+
+    def stored(df: DataFrame) -> DataFrame:
+        path = scratch(spark, "slices")
+        df = df.withColumn("_slice", F.pmod(F.xxhash64(*on), F.lit(slices)).cast("int"))
+        df.write.partitionBy("_slice").parquet(path)
+        return spark.read.schema(df.schema).parquet(path)
+
+    left, right, parts = stored(left), stored(right), scratch(spark, "replicated-parts")
+    # a row a slice comes to the driver
+    for row in right.groupBy("_slice").agg(F.count(F.lit(1)).alias("n")).collect():
+        one = left.where(F.col("_slice") == row["_slice"]).drop("_slice")
+        turns = 1 if row["n"] <= most_rows else -(-row["n"] // at_once)
+        for turn in range(turns):
+            sent = right.where((F.col("_slice") == row["_slice"]) & (F.pmod(F.xxhash64("_n"), F.lit(turns)) == turn)).drop("_slice", "_n")
+            _grouped(one.join(F.broadcast(sent), list(on)), by, aggs).write.mode("append").parquet(parts)
+    merge = {"count": F.sum, "sum": F.sum, "min": F.min, "max": F.max}
+    found = spark.read.schema(_grouped(left.join(right, list(on)), by, aggs).schema).parquet(parts)
+    return found.groupBy(*by).agg(*[merge[f](n).alias(n) for n, (f, _, _) in aggs.items()])
+
+
 def per_set(df: DataFrame, dims: Sequence[str], sets: Sets, measure: str = "member") -> DataFrame:
     """One flow per grouping set, each reading the input again."""
     kinds, out = dict(df.dtypes), None

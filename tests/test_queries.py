@@ -8,6 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from calcunits import measures, workloads
+from calcunits.operators import baselines as B
 from calcunits.operators import experiments as E
 from calcunits.operators import units as U
 from calcunits.plans import planner as P
@@ -72,6 +73,15 @@ def test_whole_tables_reach_the_joins(spark):
     assert full.where("doc_id is null").count() and full.where("user_id is null").count() and full.where("doc_id = user_id").count()
 
 
+def test_replicated_side_of_any_size(spark):
+    """A side above the limit is joined whole, also if one key has most of its rows."""
+    a = spark.range(3000).selectExpr("id % 100 as member", "id % 3 as x", "id as v")
+    b = spark.range(5000).selectExpr("if(id % 2 = 0, 7, id % 120) as member", "id % 5 as y", "id * 2 as w")
+    aggs = {"n": ("count", None, None), "s": ("sum", "a", "v"), "lo": ("min", "b", "w"), "hi": ("max", "b", "w")}
+    want, got = (sorted(map(tuple, f(a, b, ["member"], ["x"], ["y"], aggs, *more).collect())) for f, more in ((B.partial_hash, ()), (B.replicated, (1000,))))
+    assert got == want and len(got) == 15
+
+
 def test_fewer_keys_shuffled_than_a_row_per_ancestor(spark):
     star = T.star(spark, SF).select("member", "segment", "region", "priority", "returnflag")
     us = P.partition_on_member_dims(star, ["segment", "region"])
