@@ -133,16 +133,18 @@ class AggPair:
     """An aggregate per member and one across members.
 
     ``inner``: columns over the rows of a member and ancestor; ``outer``: over those per-member values, mergeable by ``merge``; ``finish``: results.
+    ``counted``: the one result is the number of members, by this name.
     """
 
     inner: tuple[tuple[str, Column], ...]
     outer: tuple[tuple[str, Column], ...]
     merge: tuple[tuple[str, str], ...]
     finish: tuple[tuple[str, Column], ...]
+    counted: str | None = None
 
 
 def count_distinct(name: str = "members") -> AggPair:
-    return AggPair((), ((name, F.count("member")),), ((name, "sum"),), ((name, F.col(name)),))
+    return AggPair((), ((name, F.count("member")),), ((name, "sum"),), ((name, F.col(name)),), name)
 
 
 def moments_of_member_sum(column: str) -> AggPair:

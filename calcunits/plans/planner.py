@@ -4,14 +4,21 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass
+from functools import reduce
 from math import prod
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.cost import CostFn, by_rows
 from ..operators.cube import AggPair, Sets, _merged, cube_per_member, expand, gid_of, grouping_sets, per_member_partials
-from ..operators.units import LOCAL, UnitSet, UnitSpec, build_units, build_units_like, unit_join
+from ..operators.index import freeze
+from ..operators.member_sets import codable, member_sets
+from ..operators.units import LOCAL, UnitSet, UnitSpec, assign, build_units, build_units_like, unit_join
+
+
+#: Up to so many combinations of member dimensions are sent to all tasks with their units.
+FEW_KEYS = 10_000
 
 
 class PlanError(ValueError):
@@ -74,8 +81,8 @@ def cardinalities(df: DataFrame, dims: Sequence[str], exact: bool = True) -> dic
 
 def check_member_dims(df: DataFrame, member_dims: Sequence[str]) -> None:
     """A member has one value in each of its dimensions; anything else would count it in several units."""
-    combos = F.count_distinct(F.struct(*member_dims))
-    if df.groupBy("member").agg(combos.alias("c")).where("c > 1").limit(1).count():
+    combos = df.select("member", *member_dims).distinct()
+    if combos.groupBy("member").agg(F.count(F.lit(1)).alias("c")).where("c > 1").limit(1).count():
         raise PlanError(f"some member has several values of {', '.join(member_dims)}: partitioning on them would split members")
 
 
@@ -84,7 +91,13 @@ def partition_on_member_dims(fact: DataFrame, member_dims: Sequence[str], cost:
     if check:
         check_member_dims(fact, member_dims)
     us = build_units(fact, UnitSpec(tuple(member_dims), cost or by_rows(2000), (*member_dims, "member")), parts=parts)
-    return UnitSet(us.df, us.index, ("member_dims", *member_dims), us.sort)
+    keys = freeze(assign(fact.select(*member_dims).distinct().toDF(*[f"_k_{d}" for d in member_dims]), us.index, [f"_k_{d}" for d in member_dims]), "member-dims")
+    df = us.df
+    if keys.limit(FEW_KEYS + 1).count() <= FEW_KEYS:
+        # a unit is searched once a key, not once a row
+        same = [F.col(d).eqNullSafe(F.col(f"_k_{d}")) for d in member_dims]
+        df = fact.join(F.broadcast(keys), reduce(Column.__and__, same)).select(*fact.columns, "unit_id", "part_id")
+    return UnitSet(df, us.index, ("member_dims", *member_dims), us.sort)
 
 
 def run_cube(fact: DataFrame, dims: Sequence[str], sets: Sets, pair: AggPair, cards: dict[str, int], limit: int, member_dims: Sequence[str] = (), units: int = 1, strategy: str = "auto", measure: Sequence[str] = ()) -> DataFrame:
@@ -168,6 +181,8 @@ def staged_cube(us: UnitSet, mdims: Sequence[str], cdims: Sequence[str], sets: S
 def _context_stage(renamed: DataFrame, mdims: Sequence[str], cdims: Sequence[str], subsets: list[tuple], pair: AggPair, measure: Sequence[str]) -> DataFrame:
     """Grouped by unit throughout: nothing is shuffled."""
     by = [f"_m_{d}" for d in mdims]
+    if pair.counted and codable(renamed, [*by, *cdims]):
+        return member_sets(renamed.sortWithinPartitions("member"), by, cdims, subsets, [gid_of(cdims, s) for s in subsets], pair.counted)
     if not pair.inner:
         renamed = renamed.select(*LOCAL, "member", *by, *cdims).distinct()
     local = expand(renamed, cdims, subsets, [*LOCAL, "member", *by, *measure])

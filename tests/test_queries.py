@@ -4,12 +4,15 @@ import glob
 import os
 
 import duckdb
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from calcunits import measures, workloads
 from calcunits.operators import baselines as B
+from calcunits.operators import cube as K
 from calcunits.operators import experiments as E
+from calcunits.operators import member_sets
 from calcunits.operators import units as U
 from calcunits.plans import planner as P
 from calcunits.sources import tables as T
@@ -82,6 +85,31 @@ def test_replicated_side_of_any_size(spark):
     assert got == want and len(got) == 15
 
 
+def test_staged_cube_makes_no_row_per_context_ancestor(spark):
+    """Only the counts of the first stage are expanded, by member dimensions."""
+    cube = P.staged_cube(workloads._member_dim_units(spark, SF), ["segment", "region"], ["priority", "returnflag"], None, K.count_distinct())
+    plan = measures.plan_text(cube)
+    assert plan.count("explode(") <= 1 and "MapInArrow" in plan
+
+
+@pytest.mark.parametrize("chunk, room", [(7, 1 << 62), (50, 3000), (7, 20)])
+def test_member_sets_equal_sql(spark, duck, monkeypatch, chunk, room):
+    """Null members and values, members longer than a chunk, numbers without room for all digits."""
+    monkeypatch.setattr(member_sets, "CHUNK", chunk)
+    monkeypatch.setattr(member_sets, "_ROOM", room)
+    rows = [(None if k % 11 == 0 else 1 if k % 3 == 0 else k % 17, "ab"[k % 2], None if k % 5 == 0 else k % 4, k % 13, k % 7 < 3) for k in range(400)]
+    sets = [("x", "y", "z"), ("x", "z"), ("z",), ("y",), ()]
+    batches = pa.Table.from_pylist([dict(zip(["member", "g", "x", "y", "z"], r, strict=True)) for r in sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0))]).to_batches(max_chunksize=9)
+    dims = ["x", "y", "z"]
+    parts = [b for c in member_sets._whole_members(iter(batches), chunk) for b in member_sets._counted(c, ["g"], dims, [tuple(dims.index(d) for d in s) for s in sets], range(5), "n")]
+    got = pa.Table.from_batches(parts).group_by(["g", *dims, "gid"]).aggregate([("n", "sum")]).to_pylist()
+    want = {}
+    for m, g, *v in rows:
+        for gid, s in enumerate(sets):
+            want.setdefault((g, *[v[dims.index(d)] if d in s else None for d in dims], gid), set()).update({m} - {None})
+    assert {(r["g"], r["x"], r["y"], r["z"], r["gid"]): r["n_sum"] for r in got} == {k: len(v) for k, v in want.items()}
+
+
 def test_fewer_keys_shuffled_than_a_row_per_ancestor(spark):
     star = T.star(spark, SF).select("member", "segment", "region", "priority", "returnflag")
     us = P.partition_on_member_dims(star, ["segment", "region"])
